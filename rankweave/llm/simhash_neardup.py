@@ -93,7 +93,7 @@ def links(prints: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
     for k, mask in enumerate(masks):
         home, near = _anchors(F.col("fp"), mask)
         homes.append(F.struct(F.lit(k).alias("k"), home.alias("anchor")))
-        copies.append(F.transform(near, lambda x, k=k: F.struct(F.lit(k).alias("k"), x.alias("anchor"))))
+        copies.append(F.arrays_zip(F.array_repeat(F.lit(k), F.size(near)).alias("k"), near.alias("anchor")))
     left = prints.select("id", "fp", F.explode(F.array(*homes)).alias("x")).select("id", "fp", "x.k", "x.anchor")
     right = prints.select(F.col("id").alias("other"), F.col("fp").alias("other_fp"), F.explode(F.concat(*copies)).alias("x")).select("other", "other_fp", F.col("x.k").alias("other_k"), F.col("x.anchor").alias("other_anchor"))
     differ = F.col("fp").bitwiseXOR(F.col("other_fp"))
