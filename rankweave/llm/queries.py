@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
+from .quality_classifier import CUT, held_out, score_quality, train
+from .quality_rules import apply_rules, train_field
 from .simhash_neardup import near_duplicates
 
 
@@ -16,7 +18,20 @@ def op1_simhash_anchor_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    return apply_rules(documents, train_field(documents))
+
+
+def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    scored = score_quality(documents, train(documents, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= CUT).cast("int").alias("predicted"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_anchor_cover": op1_simhash_anchor_cover,
+    "op3_quality_rules": op3_quality_rules,
+    "op8_quality_classifier": op8_quality_classifier,
 }
 SQL: dict[str, str] = {}
