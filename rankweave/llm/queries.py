@@ -15,6 +15,7 @@ from .quality_classifier import CUT, held_out, score_quality, train
 from .quality_rules import apply_rules, train_field
 from .secret_scan import BASE, listed, scan
 from .simhash_neardup import near_duplicates
+from .warc_archive import round_trip
 
 
 def op1_simhash_anchor_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -47,12 +48,26 @@ def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= CUT).cast("int").alias("predicted"))
 
 
+def op4_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_anchor_cover": op1_simhash_anchor_cover,
     "op2_secret_scan": op2_secret_scan,
     "op3_quality_rules": op3_quality_rules,
+    "op4_warc_index": op4_warc_index,
     "op5_byte_bpe": op5_byte_bpe,
     "op6_best_fit_packing": op6_best_fit_packing,
     "op8_quality_classifier": op8_quality_classifier,
 }
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {
+    "op4_warc_index": """
+        WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
+        q AS (SELECT page_id, CAST(octet_length(encode(h)) AS BIGINT) AS payload_bytes, sha1(h) AS payload_digest,
+                     max(page_id) OVER (PARTITION BY h) AS keeper FROM p)
+        SELECT page_id, payload_bytes, payload_digest,
+               CASE WHEN payload_bytes < 1000 OR page_id = keeper THEN 'response' ELSE 'revisit' END AS record_type,
+               CASE WHEN payload_bytes < 1000 OR page_id = keeper THEN NULL ELSE keeper END AS refers_to
+        FROM q""",
+}
