@@ -12,12 +12,16 @@ from . import license_scan
 from .bin_packing import pack
 from .byte_bpe import digests
 from .common import table
+from .pii_surrogates import counts, replace_entities
 from .quality_classifier import CUT, held_out, score_quality, train
 from .quality_rules import apply_rules, train_field
 from .secret_scan import BASE, listed, scan
 from .simhash_neardup import near_duplicates
 from .warc_archive import round_trip
 
+#: Whoever knows the key can tell which surrogate an entity gets; a real run passes its own.
+PII_KEY = "surrogate-key"
+
 
 def op1_simhash_anchor_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"))
@@ -57,6 +61,11 @@ def op4_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op10_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = replace_entities(table(spark, sf_dir, "documents"), PII_KEY)
+    return done.select("doc_id", *counts(F.col("_entities")), F.size("_entities").cast("long").alias("n_entities"), "text")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_anchor_cover": op1_simhash_anchor_cover,
     "op2_secret_scan": op2_secret_scan,
@@ -66,6 +75,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_best_fit_packing": op6_best_fit_packing,
     "op7_license_scan": op7_license_scan,
     "op8_quality_classifier": op8_quality_classifier,
+    "op10_pii_surrogates": op10_pii_surrogates,
 }
 SQL: dict[str, str] = {
     "op4_warc_index": """
