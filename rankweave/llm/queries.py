@@ -8,7 +8,7 @@ from rankweave import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import license_scan
+from . import embedding_neardup, license_scan
 from .bin_packing import pack
 from .byte_bpe import digests
 from .common import table
@@ -61,6 +61,11 @@ def op4_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op9_embedding_passes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = embedding_neardup.near_duplicates(table(spark, sf_dir, "embeddings"))
+    return found.withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
+
+
 def op10_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = replace_entities(table(spark, sf_dir, "documents"), PII_KEY)
     return done.select("doc_id", *counts(F.col("_entities")), F.size("_entities").cast("long").alias("n_entities"), "text")
@@ -75,6 +80,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_best_fit_packing": op6_best_fit_packing,
     "op7_license_scan": op7_license_scan,
     "op8_quality_classifier": op8_quality_classifier,
+    "op9_embedding_passes": op9_embedding_passes,
     "op10_pii_surrogates": op10_pii_surrogates,
 }
 SQL: dict[str, str] = {
