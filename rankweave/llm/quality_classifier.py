@@ -12,6 +12,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -109,3 +110,16 @@ def scorer(model: QualityModel) -> Callable[[Iterator[pa.RecordBatch]], Iterator
 def score_quality(documents: DataFrame, model: QualityModel) -> DataFrame:
     """(doc_id, score) of every row: null and empty texts score too, repeated rows each come back, other columns are ignored."""
     return documents.select("doc_id", "text").mapInArrow(scorer(model), "doc_id long, score double")
+
+
+def keep_good(documents: DataFrame, model: QualityModel, cut: float = CUT) -> DataFrame:
+    """The rows whose text scores at least ``cut``, with all their columns; nothing is shuffled."""
+    place = documents.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        score = scorer(model)
+        for batch in batches:
+            (scored,) = score(iter([pa.RecordBatch.from_arrays([batch.column(place)], ["text"])]))
+            yield batch.filter(pc.greater_equal(scored.column(0), cut))
+
+    return documents.mapInArrow(run, documents.schema)

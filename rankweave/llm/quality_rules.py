@@ -129,3 +129,17 @@ def judge(field: LineCrf, share: float = CONTENT_SHARE) -> Callable[[Iterator[pa
 def apply_rules(documents: DataFrame, field: LineCrf, share: float = CONTENT_SHARE) -> DataFrame:
     """SCHEMA for every row: null texts count as empty and fail, repeated rows each come back, other columns are ignored."""
     return documents.select("doc_id", "text").mapInArrow(judge(field, share), SCHEMA)
+
+
+def keep_content(documents: DataFrame, field: LineCrf, share: float = CONTENT_SHARE) -> DataFrame:
+    """The rows that the rules keep, with all their columns; nothing is shuffled."""
+    place = documents.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        verdict = judge(field, share)
+        for batch in batches:
+            blocks = verdict(iter([pa.RecordBatch.from_arrays([pa.array(range(batch.num_rows), pa.int64()), batch.column(place)], ["doc_id", "text"])]))
+            kept = [k for b in blocks for k in b.column("kept").to_pylist()]
+            yield batch.filter(pa.array(kept, pa.bool_()))
+
+    return documents.mapInArrow(run, documents.schema)

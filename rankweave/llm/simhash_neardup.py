@@ -106,12 +106,19 @@ def links(prints: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
 def near_duplicates(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
     """(doc_id, fp, component_id) for every row of (doc_id, text).
 
-    component_id is the smallest doc_id that links reach. Null and word-free texts have fingerprint
+    component_id is the smallest doc_id that links reach; a row without doc_id links nothing, and has the component of its fingerprint, null if no other row has
+    that. Null and word-free texts have fingerprint
     zero and link like any other; rows that repeat a doc_id each come back; other columns are ignored. Equal fingerprints become one
     before anything is compared, so thousands of copies cost one row.
     """
     prints = settled(documents.select("doc_id", "text").mapInArrow(fingerprints, "doc_id long, fp long"))
-    alike = settled(prints.groupBy("fp").agg(F.min("doc_id").alias("id")))
+    alike = settled(prints.where("doc_id IS NOT NULL").groupBy("fp").agg(F.min("doc_id").alias("id")))
     reached = components(links(alike, code))
     classes = settled(alike.join(reached, alike["id"] == reached["node"], "left").select("fp", F.coalesce("component", "id").alias("component_id")))
-    return prints.join(classes, "fp").select("doc_id", "fp", "component_id")
+    return prints.join(classes, "fp", "left").select("doc_id", "fp", "component_id")
+
+
+def keep_one(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
+    """The rows whose doc_id is the smallest of their component, each (doc_id, text) once, and rows without doc_id; all their columns."""
+    first = near_duplicates(documents, code).where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+    return documents.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).unionByName(documents.where("doc_id IS NULL"))
