@@ -44,20 +44,20 @@ def _keyed(passes: int, signs: int):
         for batch in batches:
             found = keys(batch.column(2), passes, signs)
             flat = pa.FixedSizeListArray.from_arrays(pa.array(found.ravel()), passes).cast(pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), flat], ["id", "label", "keys"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), flat], ["node", "label", "keys"])
 
     return run
 
 
 def _tiles(distinct: DataFrame, passes: int, signs: int, tile: int) -> DataFrame:
-    """(id, tiles, runs): for every pass the tile, and the first and last tile of vectors with the same key.
+    """(node, passes): for every pass the tile, and the first and last tile of vectors with the same key.
 
     Ranks come from one sort by range over all passes: place in the task plus what earlier tasks counted.
     """
-    every = distinct.select("id", "label", "vector").mapInArrow(_keyed(passes, signs), "id long, label int, keys array<long>")
-    every = every.select("id", "label", F.posexplode("keys").alias("pass", "key"))
-    dealt = settled(every.repartitionByRange("pass", "label", "key", "id").withColumn("task", F.spark_partition_id()))
-    local = F.row_number().over(Window.partitionBy("task", "pass", "label").orderBy("key", "id")) - 1
+    every = distinct.select("node", "label", "vector").mapInArrow(_keyed(passes, signs), "node long, label int, keys array<long>")
+    every = every.select("node", "label", F.posexplode("keys").alias("pass", "key"))
+    dealt = settled(every.repartitionByRange("pass", "label", "key", "node").withColumn("task", F.spark_partition_id()))
+    local = F.row_number().over(Window.partitionBy("task", "pass", "label").orderBy("key", "node")) - 1
     before = dealt.groupBy("task", "pass", "label").agg(F.count("*").alias("n"))
     before = before.withColumn("before", F.sum("n").over(Window.partitionBy("pass", "label").orderBy("task")) - F.col("n")).drop("n")
     ranked = settled(dealt.withColumn("local", local).join(before, ["task", "pass", "label"]).withColumn("tile", ((F.col("local") + F.col("before")) / tile).cast("int")))
@@ -65,7 +65,7 @@ def _tiles(distinct: DataFrame, passes: int, signs: int, tile: int) -> DataFrame
     wide = runs.where(F.col("b") - F.col("a") > 1)  # shorter runs lie in neighbouring tiles anyway
     joined = ranked.join(wide, ["pass", "label", "key"], "left")
     entry = F.struct("pass", "tile", F.coalesce("a", F.lit(-1)).alias("a"), F.coalesce("b", F.lit(-1)).alias("b"), "key")
-    return joined.groupBy("id").agg(F.array_sort(F.collect_list(entry)).alias("passes"))
+    return joined.groupBy("node").agg(F.array_sort(F.collect_list(entry)).alias("passes"))
 
 
 def _compare(least: float):
@@ -79,7 +79,7 @@ def _compare(least: float):
         v /= np.linalg.norm(v, axis=1)[:, None]
         flat = group.column("passes").combine_chunks().flatten()
         of = {f: flat.field(f).to_numpy().reshape(n, -1) for f in ("tile", "a", "key")}
-        ids, copies = group.column("id").to_numpy(), group.column("copies").to_numpy()
+        ids, copies = group.column("node").to_numpy(), group.column("copies").to_numpy()
         links, parent = np.zeros(n, np.int64), np.arange(n)
 
         def root(x: int) -> int:
@@ -109,7 +109,7 @@ def _compare(least: float):
                     if x != y:
                         parent[max(x, y, key=lambda k: ids[k])] = min(x, y, key=lambda k: ids[k])
         some = np.flatnonzero(links)
-        return pa.table({"id": pa.array(ids[some], pa.int64()), "links": pa.array(links[some], pa.int64()), "root": pa.array(np.array([ids[root(i)] for i in some.tolist()], np.int64))})
+        return pa.table({"node": pa.array(ids[some], pa.int64()), "links": pa.array(links[some], pa.int64()), "root": pa.array(np.array([ids[root(i)] for i in some.tolist()], np.int64))})
 
     return run
 
@@ -123,19 +123,20 @@ def near_duplicates(embeddings: DataFrame, least: float = LEAST, passes: int = P
     prints = [F.xxhash64("embedding"), F.xxhash64(F.reverse("embedding"), F.lit(1))]
     rows = embeddings.select("vec_id", F.when(F.col("label").isNotNull() & _usable(F.col("embedding")), F.struct(F.col("label").cast("int").alias("label"), prints[0].alias("h1"), prints[1].alias("h2"))).alias("k"), "embedding")
     good = rows.where("k IS NOT NULL")
-    distinct = settled(good.groupBy("k.label", "k.h1", "k.h2").agg(F.min("vec_id").alias("id"), F.count("*").alias("copies"), F.first("embedding").alias("vector")))
-    placed = distinct.join(_tiles(distinct, passes, signs, tile), "id").select("id", "copies", "label", "vector", F.size("vector").alias("width"), "passes")
+    distinct = settled(good.groupBy("k.label", "k.h1", "k.h2").agg(F.min("vec_id").alias("id"), F.count("*").alias("copies"), F.first("embedding").alias("vector")).withColumn("node", F.monotonically_increasing_id()))
+    placed = distinct.join(_tiles(distinct, passes, signs, tile), "node").select("node", "copies", "label", "vector", F.size("vector").alias("width"), "passes")
     per = placed.withColumn("p", F.explode("passes"))
     own, far = F.col("p.tile"), F.sequence(F.greatest("p.a", F.lit(0)), F.greatest("p.b", F.lit(0)))
     spot = lambda low, high, side: F.struct(low.cast("int").alias("low"), high.cast("int").alias("high"), F.lit(side).alias("side"))
     spread = F.transform(F.filter(far, lambda t: (F.col("p.a") >= 0) & (F.abs(t - own) > 1)), lambda t: F.struct(F.least(t, own).alias("low"), F.greatest(t, own).alias("high"), (t < own).cast("int").alias("side"), F.col("p.key").alias("key")))
     plain = F.transform(F.array(spot(own, own, 0), spot(own, own + 1, 0), spot(own - 1, own, 1)), lambda s: s.withField("key", F.lit(-1).cast("long")))
-    seats = per.select("id", "copies", "label", "width", "vector", "passes", F.col("p.pass").alias("pass"), F.explode(F.concat(plain, spread)).alias("s")).where("s.low >= 0")
-    seats = seats.select("id", "copies", "label", "width", "vector", "passes", "pass", "s.low", "s.high", "s.key", "s.side")
-    found = settled(seats.groupBy("label", "width", "pass", "low", "high", "key").applyInArrow(_compare(least), "id long, links long, root long"))
-    linked = found.groupBy("id").agg(F.sum("links").alias("links"))
-    reached = components(found.where("id <> root").select(F.col("id").alias("a"), F.col("root").alias("b")))
-    known = distinct.join(linked, "id", "left").join(reached, F.col("id") == F.col("node"), "left")
-    known = settled(known.select("label", "h1", "h2", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "id").alias("component_id")))
+    seats = per.select("node", "copies", "label", "width", "vector", "passes", F.col("p.pass").alias("pass"), F.explode(F.concat(plain, spread)).alias("s")).where("s.low >= 0")
+    seats = seats.select("node", "copies", "label", "width", "vector", "passes", "pass", "s.low", "s.high", "s.key", "s.side")
+    found = settled(seats.groupBy("label", "width", "pass", "low", "high", "key").applyInArrow(_compare(least), "node long, links long, root long"))
+    linked = found.groupBy("node").agg(F.sum("links").alias("links"))
+    reached = components(found.where("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b"))).withColumnRenamed("component", "head")
+    known = settled(distinct.join(linked, "node", "left").join(reached, "node", "left").select("label", "h1", "h2", "id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("head", "node").alias("head")))
+    heads = settled(known.groupBy("head").agg(F.min("id").alias("component_id")))
+    known = settled(known.join(heads, "head").select("label", "h1", "h2", "n_links", "component_id"))
     lost = rows.where("k IS NULL").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return good.select("vec_id", "k.*").join(known, ["label", "h1", "h2"]).select("vec_id", "n_links", "component_id").unionByName(lost)

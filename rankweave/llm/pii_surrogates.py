@@ -140,7 +140,7 @@ def replace_entities(documents: DataFrame, key: str) -> DataFrame:
     columns = [c for c in documents.columns if c != "_entities"]
     text = F.col("text")
     some = F.coalesce(F.rlike(text, F.lit(ANY)), F.lit(False))
-    hit = documents.where(some).select(*columns, F.xxhash64("text").alias("_h1"), F.hash("text").alias("_h2"))
+    hit = documents.where(some).select(F.struct(*columns).alias("row"), "text", F.xxhash64("text").alias("_h1"), F.hash("text").alias("_h2"))
     rows = hit.select("_h1", "_h2", F.posexplode(F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).alias("nth", "raw"))
     rows = settled(rows.withColumn("kind", kind_of(F.col("raw"))).where("kind IS NOT NULL").withColumn("entity", entity_of(F.col("kind"), F.col("raw"))).distinct())
     table = surrogates(settled(rows.select("kind", "entity").distinct()), key)
@@ -150,8 +150,11 @@ def replace_entities(documents: DataFrame, key: str) -> DataFrame:
     news = F.map_from_entries(F.transform("_e", lambda e: F.struct(e["nth"], e["new"])))
     whole, between = F.regexp_extract_all(text, F.lit(ANY), F.lit(0)), F.split(text, ANY, -1)
     parts = F.zip_with(between, F.transform(whole, lambda m, i: F.coalesce(F.col("_news")[i], m)), lambda b, m: F.concat(b, F.coalesce(m, F.lit(""))))
-    replaced = joined.withColumn("_news", news).select(*(F.when(F.col("_e").isNotNull(), F.array_join(parts, "")).otherwise(text).alias("text") if c == "text" else c for c in columns), F.coalesce(F.transform("_e", lambda e: e.dropFields("new")), F.lit([]).cast("array<struct<nth:int,kind:string>>")).alias("_entities"))
-    clean = documents.where(~some).select(*columns, F.lit([]).cast("array<struct<nth:int,kind:string>>").alias("_entities"))
+    none = F.lit([]).cast("array<struct<nth:int,kind:string>>")
+    new_text = F.when(F.col("_e").isNotNull(), F.array_join(parts, "")).otherwise(text)
+    found = F.coalesce(F.transform("_e", lambda e: e.dropFields("new")), none)
+    replaced = joined.withColumn("_news", news).select(*((new_text if c == "text" else F.col("row")[c]).alias(c) for c in columns), found.alias("_entities"))
+    clean = documents.where(~some).select(*columns, none.alias("_entities"))
     return replaced.unionByName(clean)
 
 

@@ -191,14 +191,17 @@ def scan(documents: DataFrame, levels: dict[str, float] | None = None) -> DataFr
 
 
 def redact(documents: DataFrame, mask: str = "[SECRET]", levels: dict[str, float] | None = None) -> DataFrame:
-    """The same rows and columns with every span of the text replaced; overlapping spans become one mask. Null texts stay null."""
+    """The same rows and columns, whatever the columns are called, with every span of the text replaced; overlapping spans become one mask. Null texts stay null."""
     levels = cuts(documents) if levels is None else levels
+    text, spans = F.col("text"), F.col("spans")
+    rows = measured(documents.select(F.struct(*documents.columns).alias("row"), "text"))
+    marked = rows.select("row", "text", F.inline(F.array(F.struct(with_added(F.col("_base"), F.col("_runs"), levels).alias("spans")))))
+
     def add(acc: Column, s: Column) -> Column:
         fresh = s["start"] >= acc["at"]
-        out = F.when(fresh, F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, s["start"] - acc["at"]), F.lit(mask))).otherwise(acc["out"])
+        out = F.when(fresh, F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), F.lit(mask))).otherwise(acc["out"])
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), out.alias("out"))
 
-    spans = F.col("_spans")
-    clean = F.aggregate(spans, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), add, lambda a: F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, F.length("text"))))
-    marked = measured(documents).select(*documents.columns, F.inline(F.array(F.struct(with_added(F.col("_base"), F.col("_runs"), levels).alias("_spans")))))
-    return marked.withColumn("text", F.when(F.size(spans) > 0, clean).otherwise(F.col("text"))).select(*documents.columns)
+    clean = F.aggregate(spans, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), add, lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
+    masked = F.when(F.size(spans) > 0, clean).otherwise(text)
+    return marked.select(*((masked if c == "text" else F.col("row")[c]).alias(c) for c in documents.columns))

@@ -98,9 +98,10 @@ def links(prints: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
     right = prints.select(F.col("id").alias("other"), F.col("fp").alias("other_fp"), F.explode(F.concat(*copies)).alias("x")).select("other", "other_fp", F.col("x.k").alias("other_k"), F.col("x.anchor").alias("other_anchor"))
     differ = F.col("fp").bitwiseXOR(F.col("other_fp"))
     within = lambda m: F.bit_count(differ.bitwiseAND(_long(m)))
-    earlier = reduce(Column.__and__, [(F.col("k") <= k) | (within(m) > 1) for k, m in enumerate(masks)])
+    # anchors also bring together values up to three bits apart, which the pair's first close piece leaves to itself
+    first = reduce(Column.__and__, [F.when(F.col("k") == k, within(m) <= 1).otherwise((F.col("k") < k) | (within(m) > 1)) for k, m in enumerate(masks)])
     met = (F.col("k") == F.col("other_k")) & (F.col("anchor") == F.col("other_anchor"))
-    return left.join(right, met & (F.col("fp") < F.col("other_fp")) & (F.bit_count(differ) <= code.threshold) & earlier).select(F.col("id").alias("a"), F.col("other").alias("b"))
+    return left.join(right, met & (F.col("fp") < F.col("other_fp")) & (F.bit_count(differ) <= code.threshold) & first).select(F.col("id").alias("a"), F.col("other").alias("b"))
 
 
 def near_duplicates(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
