@@ -24,7 +24,7 @@ from .workloads import WORKLOADS, Workload
 K = 10
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
-E6 = "CAST(floor({} * 1000000 + 0.5) AS BIGINT)"
+E6 = "CAST(floor(({}) * 1000000 + 0.5) AS BIGINT)"
 
 
 def e6(c):
