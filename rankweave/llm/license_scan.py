@@ -41,7 +41,7 @@ COMMON = frozenset("the of and to a in is it or any this that for with by as are
 LOOKED_UP = 12
 #: Share of a template's weight that one alignment needs.
 ENOUGH = 0.6
-_WORD, _GAP = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]", r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+_WORD, _GAP = r"[0-9A-Za-z\x80-\x{10FFFF}]", r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
 def _pattern(*phrases: str) -> str:
@@ -49,6 +49,22 @@ def _pattern(*phrases: str) -> str:
     return rf"(?i)(?<!{_WORD})(?:{'|'.join(p.replace(' ', _GAP) for p in phrases)})(?!{_WORD})"
 
 
+def _prefix_tree(words: list[str]) -> str:
+    """A pattern of exactly these words that decides letter by letter."""
+    after: dict[str, list[str]] = {}
+    for w in words:
+        after.setdefault(w[:1], []).append(w[1:])
+    ways = [c + _prefix_tree(rest) for c, rest in sorted(after.items()) if c]
+    joined = ways[0] if len(ways) == 1 else f"(?:{'|'.join(ways)})" if ways else ""
+    return f"(?:{joined})?" if ways and "" in after else joined
+
+
+def _any_word(words: list[str]) -> str:
+    """Any of the words, in either case."""
+    first = "".join(sorted({w[0] for w in words} | {w[0].upper() for w in words}))
+    return rf"(?<!{_WORD})(?=[{first}])(?i:{_prefix_tree(words)})(?!{_WORD})"
+
+
 def lexicon() -> list[str]:
     """Words of the templates that are worth a posting."""
     return sorted({w for _, t, _ in TEMPLATES for w in t.split()} - COMMON)
@@ -60,7 +76,7 @@ def _words(text: Column) -> Column:
 
 def rarity(documents: DataFrame) -> dict[str, float]:
     """Weight of each licence word that occurs: the logarithm of all documents over those that have it. At most the lexicon reaches the driver."""
-    own = F.array_distinct(F.transform(F.regexp_extract_all("text", F.lit(_pattern(*lexicon())), F.lit(0)), F.lower))
+    own = F.array_distinct(F.transform(F.regexp_extract_all("text", F.lit(_any_word(lexicon())), F.lit(0)), F.lower))
     rows = documents.select(F.explode(F.concat(F.array(F.lit("")), F.coalesce(own, F.array()))).alias("w")).groupBy("w").count().collect()
     seen = {r["w"]: r["count"] for r in rows}
     return {w: math.log1p(seen[""] / n) for w, n in sorted(seen.items()) if w}
@@ -68,7 +84,7 @@ def rarity(documents: DataFrame) -> dict[str, float]:
 
 def _places(text: Column) -> Column:
     """Array of (word, at) of every licence word of the text."""
-    pattern = _pattern(*lexicon())
+    pattern = _any_word(lexicon())
     rows = F.arrays_zip(F.split(text, pattern, -1).alias("before"), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("word"))
 
     def add(acc: Column, x: Column) -> Column:
