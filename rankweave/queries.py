@@ -17,6 +17,7 @@ from .operators.ranking import by_hash, rank_lists, tie_report
 from .plans import bounds, planner
 from .plans import query as Qy
 from .sources.layout import write_layout
+from .sources.skeletons import SkeletonSource
 from .sources.tables import table
 from .streaming import events as stream
 from .workloads import WORKLOADS, Workload
@@ -501,6 +502,17 @@ def _correlated(spark: SparkSession, d: str) -> DataFrame:
     return reduce(DataFrame.unionByName, [bounds.costs(bounds.correlated_skeletons(spark, 1000, 20, rho), 2, K).agg(F.avg("total").alias("mean_cost")).withColumn("rho", F.lit(rho)) for rho in (-1.0, -0.5, 0.0, 0.5, 1.0)])
 
 
+def _huge(spark: SparkSession, d: str) -> DataFrame:
+    """Ledgers over lists of up to 10^10 objects, which are computed, not stored: the general method's cost grows with the root, the early stop's not at all."""
+    rows = []
+    for n in (10**6, 10**8, 10**10):
+        a, b = SkeletonSource(spark, n, 11, 1), SkeletonSource(spark, n, 11, 2, 0.9)
+        rows.append(topk.match_depth([a, b], S.MIN, K).ledger.row(spark, f"n{n}"))
+        rows.append(topk.one_sided(b, a, 1).ledger.row(spark, f"n{n}"))
+    return reduce(DataFrame.unionByName, rows)
+
+
+add("bounds_huge_lists", _huge)
 add("bounds_sweep", _sweep)
 add("bounds_correlation", _correlated)
 add("bounds_independence", lambda s, d: bounds.independence(bounds.sample_skeletons(s, 4, 3, 4000), 4, [(0, 1, 1, 1), (1, 2, 2, 2)]))
