@@ -1,6 +1,6 @@
 """WARC archives of crawled pages, and a two-level capture index over them.
 
-Writing: one gzip member a record, records dealt over archives of bounded size by page. Of equal payloads
+Writing: one gzip member a record, records in the order of the pages, with so many to an archive as keeps its size bounded. Pages aren't shuffled where the table of revisits is small. Of equal payloads
 of 1000 bytes or more, the largest page_id is a response and the others are revisits that refer to it.
 Spark's text writer stores the members, so any file system that Spark writes will do; it puts a separator after each row, for which
 an empty gzip member serves: archives stay streams of gzip members, and every record a range of bytes.
@@ -29,7 +29,7 @@ from .common import remove, scratch, settled
 
 #: Payloads from this size on are stored once.
 REVISIT_BYTES = 1000
-#: Payload bytes of an archive, about.
+#: Payload bytes of an archive, on average.
 ARCHIVE_BYTES = 32 << 20
 #: Captures of an index block.
 BLOCK_LINES = 3000
@@ -114,10 +114,11 @@ def write_archives(pages: DataFrame, folder: str, archive_bytes: int = ARCHIVE_B
     again = settled(again.where((F.col("copies") > 1) & F.col("keeper").isNotNull()).select("digest", "keeper"))
     key = F.coalesce("page_id", F.xxhash64("digest"))
     revisits = facts.join(again, "digest").where(~F.col("page_id").eqNullSafe(F.col("keeper"))).select(key.alias("k"), "digest", "keeper").distinct()
-    total = facts.agg(F.sum("n")).first()[0] or 0
-    dealt = pages.select("page_id", "url", "html", digest.alias("digest")).withColumn("k", key).repartition(max(1, -(-total // archive_bytes)), "k", "digest")
+    mean = facts.agg(F.avg("n")).first()[0] or 0
+    dealt = pages.select("page_id", "url", "html", digest.alias("digest")).withColumn("k", key)
     zipped = dealt.join(revisits, ["k", "digest"], "left").select("page_id", "url", "html", "keeper").mapInArrow(_zip, "member binary")
-    zipped.select(F.col("member").cast("string").alias("value")).write.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).text(folder)
+    writer = zipped.select(F.col("member").cast("string").alias("value")).write.option("maxRecordsPerFile", max(1, int(archive_bytes / (mean + 1))))
+    writer.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).text(folder)
 
 
 def _captures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
