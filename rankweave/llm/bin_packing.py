@@ -20,14 +20,14 @@ import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from tokenizers import Tokenizer
+from tokenizers import Tokenizer, pre_tokenizers
 
 from .common import settled
 
 CAPACITY = 2048
 END = bytes(4)
 #: Words that a worker remembers ids of.
-MEMO = 600_000
+MEMO = 1_500_000
 #: Words given to the tokenizer at once.
 JOINED = 500
 #: Words that end in an ASCII letter and then marks: both halves are tokenised alone, as such a letter ends a run of the tokenizer.
@@ -39,72 +39,81 @@ class WordIds:
     """Ids of texts, word by word: this tokenizer drops white space, so that no token spans words."""
 
     def __init__(self, path: str):
-        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer, self.plain = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        self.plain.normalizer = None  # no-ops for lower-case ASCII letters between spaces
+        self.plain.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         vocabulary = self.tokenizer.get_vocab()
         self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closes[[i for x, i in vocabulary.items() if x.endswith("</w>")]] = True
         self.forget()
 
     def forget(self) -> None:
-        """known: row by word. Row r has pool[starts[r] : starts[r] + sizes[r]]."""
-        self.known: dict[str, int] = {}
+        """Row r, that of the word known[r], has pool[starts[r] : starts[r] + sizes[r]]."""
+        self.known = pa.array([], pa.string())
         self.pool, self.starts, self.sizes = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
-    def _add(self, words: list[str], ids: np.ndarray, sizes: np.ndarray) -> None:
-        self.known.update(zip(words, range(len(self.starts), len(self.starts) + len(words)), strict=True))
+    def _ids(self, text: str, tokenizer: Tokenizer) -> np.ndarray:
+        return np.array(tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
+
+    def _learn(self, fresh: pa.Array) -> None:
+        """Words of letters only are one run of the tokenizer each, so that many can go to it as one text; where that doesn't hold, each goes alone."""
+        letters, plain = pc.utf8_is_alpha(fresh), pc.and_(pc.string_is_ascii(fresh), pc.ascii_is_lower(fresh))
+        words, ids, sizes = [], [], []
+
+        def alone(part: list[str]) -> None:
+            each = [self._ids(w, self.tokenizer) for w in part]
+            words.extend(part)
+            ids.extend(each)
+            sizes.append(np.array([len(x) for x in each], np.int64))
+
+        for own, tokenizer in ((pc.and_(letters, plain), self.plain), (pc.and_not(letters, plain), self.tokenizer)):
+            chosen = fresh.filter(own).to_pylist()
+            for at in range(0, len(chosen), JOINED):
+                part = chosen[at : at + JOINED]
+                found = self._ids(" ".join(part), tokenizer)
+                cuts = np.flatnonzero(self.closes[found]) + 1
+                if len(cuts) == len(part) and cuts[-1] == len(found):
+                    words += part
+                    ids.append(found)
+                    sizes.append(np.diff(cuts, prepend=0))
+                else:
+                    alone(part)
+        alone(fresh.filter(pc.invert(letters)).to_pylist())
+        sizes = np.concatenate(sizes)
         self.starts = np.concatenate([self.starts, len(self.pool) + np.cumsum(sizes) - sizes])
         self.sizes = np.concatenate([self.sizes, sizes])
-        self.pool = np.concatenate([self.pool, ids])
-
-    def _ids(self, text: str) -> np.ndarray:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
-
-    def _ask(self, words: list[str]) -> None:
-        """Words of letters only are one run of the tokenizer each, so that many can go to it as one text."""
-        letters = [w for w in words if w.isalpha()]
-        asked, ids, sizes = [], [], []
-        for at in range(0, len(letters), JOINED):
-            part = letters[at : at + JOINED]
-            found = self._ids(" ".join(part))
-            cuts = np.flatnonzero(self.closes[found]) + 1
-            if len(cuts) == len(part) and cuts[-1] == len(found):
-                asked += part
-                ids.append(found)
-                sizes.append(np.diff(cuts, prepend=0))
-        done = set(asked)
-        rest = [w for w in words if w not in done]
-        ids += (alone := [self._ids(w) for w in rest])
-        sizes.append(np.array([len(x) for x in alone], np.int64))
-        self._add(asked + rest, np.concatenate([np.zeros(0, np.uint32), *ids]), np.concatenate(sizes))
+        self.pool = np.concatenate([self.pool, *ids])
+        self.known = pa.concat_arrays([self.known, pa.array(words, pa.string())])
 
     def rows(self, words: pa.Array) -> np.ndarray:
         """The row of each."""
         coded = words.dictionary_encode()
-        own = coded.dictionary.to_pylist()
-        at = np.fromiter(map(self.known.get, own, repeat(-1)), np.int64, len(own))
-        if len(fresh := np.flatnonzero(at < 0).tolist()):
-            self._ask([own[i] for i in fresh])
-            at[fresh] = [self.known[own[i]] for i in fresh]
-        return at[coded.indices.to_numpy()]
+        at = pc.index_in(coded.dictionary, value_set=self.known)
+        if at.null_count:
+            self._learn(coded.dictionary.filter(at.is_null()))
+            at = pc.index_in(coded.dictionary, value_set=self.known)
+        return at.to_numpy()[coded.indices.to_numpy()]
 
     def gathered(self, rows: np.ndarray) -> np.ndarray:
         sizes = self.sizes[rows]
         return self.pool[np.repeat(self.starts[rows] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())]
 
     def encode(self, texts: pa.Array) -> list[bytes]:
-        """Ids of each text, 4 bytes each; ASCII letters are lowered first, as the tokenizer would. Null: none."""
+        """Ids of each text, 4 bytes each; ASCII letters are lowered first, as the tokenizer would, but where special tokens might stand, which it finds before. Null: none."""
         if len(self.known) > MEMO:
             self.forget()
-        words = pc.ascii_split_whitespace(pc.ascii_lower(texts.fill_null("")))
+        texts = texts.fill_null("")
+        words = pc.ascii_split_whitespace(pc.if_else(pc.match_substring(texts, "<|"), texts, pc.ascii_lower(texts)))
         coded = words.flatten().dictionary_encode()
         each = coded.dictionary
         halves = pc.extract_regex(each, HALVES)
         core, tail = pc.coalesce(halves.field(0), each), pc.coalesce(halves.field(1), "")
         whole = np.asarray(halves.is_null())
         core, tail = pc.if_else(whole, each, core), pc.if_else(whole, "", tail)
-        rows = np.stack([self.rows(core), self.rows(tail)], axis=1)[coded.indices.to_numpy()].ravel()
-        raw = self.gathered(rows).astype("<u4", copy=False)
-        ends = np.cumsum(np.concatenate([[0], self.sizes[rows].reshape(-1, 2).sum(axis=1)]))
+        at, rows = coded.indices.to_numpy(), np.stack([self.rows(core), self.rows(tail)], axis=1)
+        ends = np.cumsum(np.concatenate([[0], self.sizes[rows].sum(axis=1)[at]]))
+        rows = rows[at].ravel()
+        raw = self.gathered(rows[self.sizes[rows] > 0]).astype("<u4", copy=False)
         cuts = ends[words.offsets.to_numpy() - words.offsets[0].as_py()].tolist()
         return [raw[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)]
 

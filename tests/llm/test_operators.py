@@ -51,6 +51,7 @@ TEXTS = [
     (11, "a | b | c | d | e | f | g | h | i | j | k\n" * 5),
     (12, "word " * 30_000),
     (13, "ünïcödé — ça va? Ελλάδα 東京 x\x1cy"),
+    (14, "ends <|endoftext|>here and <|ENDOFTEXT|> THERE A<|B,"),
     (None, PROSE),
 ]
 
