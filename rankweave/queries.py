@@ -461,6 +461,97 @@ def _as_of(spark: SparkSession, d: str) -> DataFrame:
 add("op_as_of_join", _as_of, "SELECT p.event_id, epoch_us(v.ts) AS seen_us FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON p.user_id = v.user_id AND v.ts <= p.ts")
 add("op_top_per_group", lambda s, d: table(s, d, "part").withColumn("pos", F.row_number().over(Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey"))).where("pos <= 3").select("p_brand", "p_partkey", F.col("pos").cast("long").alias("pos")), "SELECT p_brand, p_partkey, pos FROM (SELECT *, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS pos FROM part) WHERE pos <= 3")
 
+
+def _prefixes(spark: SparkSession, d: str) -> list[DataFrame]:
+    return [s.prefix(400).select("obj_id") for s in topk.sources(W3.db(spark, d))]
+
+
+_PRE = [f"SELECT obj_id FROM ({_ranked(W3)} SELECT * FROM r) WHERE r{i} <= 400" for i in (1, 2)]
+add("op_prefix_intersection", lambda s, d: (lambda p: p[0].intersect(p[1]))(_prefixes(s, d)), " INTERSECT ".join(_PRE))
+add("op_prefix_union", lambda s, d: (lambda p: p[0].union(p[1]).distinct())(_prefixes(s, d)), " UNION ".join(_PRE))
+add("op_prefix_difference", lambda s, d: (lambda p: p[0].exceptAll(p[1]))(_prefixes(s, d)), " EXCEPT ".join(_PRE))
+add("op_offset_page", lambda s, d: W3.db(s, d, keep=False).wide.select("obj_id", F.least("g1", "g2").alias("grade")).orderBy(F.desc("grade"), "obj_id").offset(10).limit(10).select("obj_id", e6("grade")), f"SELECT obj_id, {E6.format('q')} AS grade_e6 FROM (SELECT obj_id, least(g1, g2) AS q FROM ({W3.sql})) ORDER BY q DESC, obj_id LIMIT 10 OFFSET 10")
+
+
+def _lateral(spark: SparkSession, d: str) -> DataFrame:
+    """For each brand's dearest price, the three parts of that brand nearest to it: a correlated top-k for every row of the outer side."""
+    parts = table(spark, d, "part")
+    outer = parts.groupBy("p_brand").agg(F.max("p_retailprice").alias("target")).alias("o")
+    inner = parts.where(F.col("p_brand") == F.col("o.p_brand").outer()).select("p_partkey", F.abs(F.col("p_retailprice") - F.col("o.target").outer()).alias("away")).orderBy("away", "p_partkey").limit(3)
+    return outer.lateralJoin(inner).select("p_brand", "p_partkey")
+
+
+add("op_lateral_top3", _lateral, "SELECT o.p_brand, i.p_partkey FROM (SELECT p_brand, max(p_retailprice) AS target FROM part GROUP BY p_brand) o, LATERAL (SELECT p_partkey FROM part p WHERE p.p_brand = o.p_brand ORDER BY abs(p_retailprice - o.target), p_partkey LIMIT 3) i")
+
+
+def _folded(spark: SparkSession, d: str) -> DataFrame:
+    """An m-ary norm by folding its binary form over an array of grades."""
+    g = F.array("g1", "g2", "g3")
+    fold = F.aggregate(F.slice(g, 2, 2), g[0], lambda a, b: a * b)
+    return W5.db(spark, d, keep=False).wide.select("obj_id", fold.alias("grade")).select("obj_id", e6("grade"))
+
+
+add("op_fold_array", _folded, f"SELECT obj_id, {E6.format('g1 * g2 * g3')} AS grade_e6 FROM ({W5.sql})")
+
+
+def _named(spark: SparkSession, d: str) -> DataFrame:
+    """Grades as a map by atom: which atom holds each object back most."""
+    grades = F.create_map(F.lit("price"), F.col("g1"), F.lit("size"), F.col("g2"), F.lit("demand"), F.col("g3"))
+    entries = F.transform(F.map_entries(grades), lambda x: F.struct(x["value"].alias("v"), x["key"].alias("k")))
+    return W5.db(spark, d, keep=False).wide.select(F.array_min(entries)["k"].alias("weakest")).groupBy("weakest").agg(F.count("*").alias("objects"))
+
+
+add("op_weakest_atom", _named, f"SELECT CASE WHEN g3 <= g1 AND g3 <= g2 THEN 'demand' WHEN g1 <= g2 THEN 'price' ELSE 'size' END AS weakest, count(*) AS objects FROM ({W5.sql}) GROUP BY ALL")
+
+
+def _nested(spark: SparkSession, d: str) -> DataFrame:
+    """An atom over JSON: the mean of props.k by event type, in integers."""
+    k = F.get_json_object("props", "$.k").cast("long")
+    return table(spark, d, "events").groupBy("event_type").agg(F.sum(k).alias("total"), F.count(k).alias("n"))
+
+
+add("op_json_atom", _nested, "SELECT event_type, CAST(sum(CAST(json_extract(props, '$.k') AS BIGINT)) AS BIGINT) AS total, count(json_extract(props, '$.k')) AS n FROM events GROUP BY event_type")
+
+
+def _rolled_up(spark: SparkSession, d: str) -> DataFrame:
+    """Costs by method and workload, with totals."""
+    rows = reduce(DataFrame.unionByName, [QUERIES[f"cost_{w}"](spark, d) for w in ("w1", "w10")])
+    return rows.where("algo IN ('match_depth', 'pivot_list')").rollup("algo", "workload").agg(F.sum("total_cost").alias("total"))
+
+
+add("op_cost_rollup", _rolled_up, f"SELECT algo, workload, CAST(sum(total_cost) AS BIGINT) AS total FROM ({SQL['cost_w1']} UNION ALL {SQL['cost_w10']}) WHERE algo IN ('match_depth', 'pivot_list') GROUP BY ROLLUP (algo, workload)")
+
+
+def _histogram(spark: SparkSession, d: str) -> DataFrame:
+    """Objects by tenth of the grade: what a layout's block bounds come from."""
+    return W1.db(spark, d, keep=False).wide.select(F.width_bucket(F.col("g1"), F.lit(0.0), F.lit(1.0), F.lit(10)).alias("tenth")).groupBy("tenth").agg(F.count("*").alias("objects"))
+
+
+add("op_histogram", _histogram, f"SELECT CAST(CASE WHEN g1 >= 1 THEN 11 ELSE floor(g1 * 10) + 1 END AS BIGINT) AS tenth, count(*) AS objects FROM ({W1.sql}) GROUP BY ALL")
+
+
+def _norm_table(spark: SparkSession, d: str) -> DataFrame:
+    """Published cost units for the workloads' sizes, in thousandths: the naive m N, and N^((m-1)/m) k^(1/m)."""
+    rows = []
+    for w in (W1, W3, W5):
+        n = w.db(spark, d, keep=False).wide.count()
+        rows.append((w.name, n, w.m * n, int(1000 * bounds.norm(n, w.m, K) + 0.5)))
+    return spark.createDataFrame(rows, "workload string, n long, naive long, unit_e3 long")
+
+
+add("bounds_units", _norm_table, " UNION ALL ".join(f"SELECT '{w.name}' AS workload, count(*) AS n, {w.m} * count(*) AS naive, CAST(floor(1000 * pow(count(*), {w.m - 1} / {w.m}) * pow({K}, 1 / {w.m}) + 0.5) AS BIGINT) AS unit_e3 FROM ({w.sql})" for w in (W1, W3, W5)))
+
+
+def _gamma(spark: SparkSession, d: str) -> DataFrame:
+    """The early stop's bound 1 / (1 - best driver grade), in whole objects, and whether the walk kept to ten times it."""
+    db = WORKLOADS["w9"].db(spark, d)
+    probed, driver = topk.sources(db)
+    bound = bounds.one_sided_walk(driver.top_grade(), 1)
+    return spark.createDataFrame([(int(bound), topk.one_sided(driver, probed, 1).ledger.t <= 10 * bound)], "bound long, kept boolean")
+
+
+add("bounds_one_sided", _gamma, f"SELECT CAST(floor(1 / (1 - max(g2))) AS BIGINT) AS bound, TRUE AS kept FROM ({WORKLOADS['w9'].sql})")
+
 # Bounds. Orders come from an arithmetic hash, so that any engine can repeat them.
 _MUL = (48_271, 69_621)
 
