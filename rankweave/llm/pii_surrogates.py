@@ -138,9 +138,11 @@ def replace_entities(documents: DataFrame, key: str) -> DataFrame:
     Null and empty texts stay as they are; repeated rows each come back, alike; a column named _entities is replaced.
     """
     columns = [c for c in documents.columns if c != "_entities"]
-    text = F.col("text")
+    numbered = documents.select(*columns).toDF(*(f"c{i}" for i in range(len(columns))))  # no column's own name can clash from here on
+    place = f"c{columns.index('text')}"
+    text = F.col(place)
     some = F.coalesce(F.rlike(text, F.lit(ANY)), F.lit(False))
-    hit = documents.where(some).select(F.struct(*columns).alias("row"), "text", F.xxhash64("text").alias("_h1"), F.hash("text").alias("_h2"))
+    hit = numbered.where(some).select("*", F.xxhash64(text).alias("_h1"), F.hash(text).alias("_h2"))
     rows = hit.select("_h1", "_h2", F.posexplode(F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).alias("nth", "raw"))
     rows = settled(rows.withColumn("kind", kind_of(F.col("raw"))).where("kind IS NOT NULL").withColumn("entity", entity_of(F.col("kind"), F.col("raw"))).distinct())
     table = surrogates(settled(rows.select("kind", "entity").distinct()), key)
@@ -153,8 +155,8 @@ def replace_entities(documents: DataFrame, key: str) -> DataFrame:
     none = F.lit([]).cast("array<struct<nth:int,kind:string>>")
     new_text = F.when(F.col("_e").isNotNull(), F.array_join(parts, "")).otherwise(text)
     found = F.coalesce(F.transform("_e", lambda e: e.dropFields("new")), none)
-    replaced = joined.withColumn("_news", news).select(*((new_text if c == "text" else F.col("row")[c]).alias(c) for c in columns), found.alias("_entities"))
-    clean = documents.where(~some).select(*columns, none.alias("_entities"))
+    replaced = joined.withColumn("_news", news).select(*((new_text if c == place else F.col(c)).alias(name) for c, name in zip(numbered.columns, columns, strict=True)), found.alias("_entities"))
+    clean = numbered.where(~some).select(*(F.col(c).alias(name) for c, name in zip(numbered.columns, columns, strict=True)), none.alias("_entities"))
     return replaced.unionByName(clean)
 
 
