@@ -160,7 +160,7 @@ def match_depth(lists: Sequence[GradedSource], t: Scoring, k: int, *, trim: str
     wanted = k
     if returned is not None:
         scored, wanted = scored.join(returned.select("obj_id"), "obj_id", "left_anti"), k - returned.count()
-    algo = "match_depth" + {"none": "", "per_list": "_trim", "round_robin": "_round_robin"}[trim]
+    algo = "match_depth" + {"none": "", "per_list": "_trim", "round_robin": "_round_robin"}[trim] + (f"_batch{batch}" if batch > 1 else "")
     return TopK(best(scored, wanted), Ledger(algo, n, len(lists), k, reach.t, row["seen"], row["matches"], row["seen"], reach.sorted_cost, row["lookups"], reach.rounds, reach.fetched))
 
 

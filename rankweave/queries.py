@@ -100,7 +100,7 @@ def sql_match(w: Workload, score: str, k: int = K, trim: str = "none", batch: in
     m = w.m
     head = f"{_ranked(w)}, {_depths(m, k, trim, batch)}, y AS (SELECT r.*, {_list('r.r{i} <= d.t{i} AS k{i}', m)}, d.t, d.paid FROM r, d)"
     seen = _list("k{i}", m, " OR ")
-    algo = "match_depth" + {"none": "", "per_list": "_trim", "round_robin": "_round_robin"}[trim]
+    algo = "match_depth" + {"none": "", "per_list": "_trim", "round_robin": "_round_robin"}[trim] + (f"_batch{batch}" if batch > 1 else "")
     lookups = " + ".join(f"count(*) FILTER (({seen}) AND NOT k{i})" for i in range(1, m + 1))
     body = f"SELECT count(*) AS n, max(t) AS t, count(*) FILTER ({seen}) AS seen, count(*) FILTER ({_list('k{i}', m, ' AND ')}) AS matches, count(*) FILTER ({seen}) AS candidates, max(paid) AS sorted_cost, {lookups} AS random_cost FROM y"
     return f"{head} {_top(score, f'(SELECT * FROM y WHERE {seen})', k)}", f"{head} {_cost(algo, w, k, body)}"
