@@ -193,9 +193,12 @@ def scan(documents: DataFrame, levels: dict[str, float] | None = None) -> DataFr
 def redact(documents: DataFrame, mask: str = "[SECRET]", levels: dict[str, float] | None = None) -> DataFrame:
     """The same rows and columns, whatever the columns are called, with every span of the text replaced; overlapping spans become one mask. Null texts stay null."""
     levels = cuts(documents) if levels is None else levels
-    text, spans = F.col("text"), F.col("spans")
-    rows = measured(documents.select(F.struct(*documents.columns).alias("row"), "text"))
-    marked = rows.select("row", "text", F.inline(F.array(F.struct(with_added(F.col("_base"), F.col("_runs"), levels).alias("spans")))))
+    columns = documents.columns
+    numbered = documents.toDF(*(f"c{i}" for i in range(len(columns))))  # no column's own name can clash from here on
+    place = f"c{columns.index('text')}"
+    text, spans = F.col(place), F.col("spans")
+    rows = measured(numbered.withColumn("text", text))
+    marked = rows.select(*numbered.columns, F.inline(F.array(F.struct(with_added(F.col("_base"), F.col("_runs"), levels).alias("spans")))))
 
     def add(acc: Column, s: Column) -> Column:
         fresh = s["start"] >= acc["at"]
@@ -204,4 +207,4 @@ def redact(documents: DataFrame, mask: str = "[SECRET]", levels: dict[str, float
 
     clean = F.aggregate(spans, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), add, lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
     masked = F.when(F.size(spans) > 0, clean).otherwise(text)
-    return marked.select(*((masked if c == "text" else F.col("row")[c]).alias(c) for c in documents.columns))
+    return marked.select(*((masked if c == place else F.col(c)).alias(name) for c, name in zip(numbered.columns, columns, strict=True)))

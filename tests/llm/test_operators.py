@@ -273,6 +273,7 @@ def test_byte_bpe(spark):
     whole = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks={x: i for i, x in enumerate(own.entries)}, special_tokens={})
     r = random.Random(6)
     odd = ["".join(chr(r.choice([r.randint(0, 600), r.randint(0x2000, 0x2070), 0x3000, 0x1F600])) for _ in range(40)) for _ in range(300)]
+    odd += ["".join(r.choices(["a", "b's", "'s", " ", " ", "\n", "\t", "1", "é", "\u3000", "."], k=r.randint(1, 12))) for _ in range(3000)]
     for t in [t or "" for _, t in TEXTS] + odd + ["a" * 5000, " " * 300]:
         ids = own.encode(t)
         assert np.frombuffer(ids, "<u4").tolist() == whole.encode_ordinary(t) and own.decode(ids) == t.encode()
