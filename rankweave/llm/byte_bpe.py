@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 
 #: Pre-tokens that a worker remembers.
-MEMO = 300_000
+MEMO = 800_000
 #: Keys a bucket holds on average.
 BUCKET = 2
 
