@@ -2,7 +2,7 @@
 
 Words are runs of ASCII letters, digits and all characters beyond ASCII, A-Z lowered. The index has, for every word of the licence
 templates but the commonest of the language, the templates and places where it stands. How rare such a word is comes from all
-documents. Of each document the rarest licence words are looked up; a posting that stands at the same distance from the word as
+documents. Every licence word of a document is looked up; a posting that stands at the same distance from the word as
 others supports one alignment of the template. A template is found if the best alignment gathers enough of the weight
 that its own rare words have, and if its key phrases stand in the text. Plain phrases are counted beside.
 """
@@ -37,8 +37,6 @@ TEMPLATES = (
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", ("with or without fee is hereby granted",)),
 )
 COMMON = frozenset("the of and to a in is it or any this that for with by as are be you may not use free work work version v 0 2 3 4 sa either".split())
-#: Licence words of a document that are looked up, rarest first.
-LOOKED_UP = 12
 #: Share of a template's weight that one alignment needs.
 ENOUGH = 0.6
 _WORD, _GAP = r"[0-9A-Za-z\x80-\x{10FFFF}]", r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -103,14 +101,12 @@ def _base(text: Column) -> list[Column]:
 
 
 def _alignments(places: Column, weight: dict[str, float]) -> Column:
-    """Array by template: the most weight that the looked-up words lend to one alignment."""
+    """Array by template: the most weight that the text's licence words lend to one alignment."""
     known = F.create_map(*(x for w, v in weight.items() for x in (F.lit(w), F.lit(v))))
     stands = {w: [(t, i) for t, (_, words, _) in enumerate(TEMPLATES) for i, x in enumerate(words.split()) if x == w] for w in weight}
     posting = F.create_map(*(x for w, ps in stands.items() for x in (F.lit(w), F.array(*(F.struct(F.lit(t).alias("t"), F.lit(i).alias("i")) for t, i in ps)))))
-    ranked = F.array_sort(F.array_distinct(F.transform(places, lambda p: F.struct((-F.element_at(known, p["word"])).alias("v"), p["word"].alias("w")))))
-    chosen = F.transform(F.slice(ranked, 1, LOOKED_UP), lambda r: r["w"])
     votes = F.transform(
-        F.filter(places, lambda p: F.array_contains(chosen, p["word"])),
+        places,
         lambda p: F.transform(F.element_at(posting, p["word"]), lambda s: F.struct(s["t"].alias("t"), (p["at"] - s["i"]).alias("off"), F.element_at(known, p["word"]).alias("v"))),
     )
 
@@ -140,7 +136,7 @@ def scan(documents: DataFrame) -> DataFrame:
     base = F.array_compact(F.array(*(F.when(p.isNotNull(), label) for p, _, label in pieces)))
     shares = F.array_repeat(F.lit(0.0), len(TEMPLATES))
     if weight:
-        full = [max(1e-9, sum(sorted((weight[w] for w in t.split() if w in weight), reverse=True)[:LOOKED_UP])) for _, t, _ in TEMPLATES]
+        full = [max(1e-9, sum(sorted(weight[w] for w in t.split() if w in weight))) for _, t, _ in TEMPLATES]
         scored = F.zip_with(_alignments(F.col("_places"), weight), F.array(*map(F.lit, full)), lambda b, f: F.least(F.lit(1.0), b / f))
         shares = F.when(F.size("_places") > 0, scored).otherwise(shares)
     held = read.select("doc_id", "text", F.col("_n").cast("long").alias("n_words"), F.inline(F.array(F.struct(n_base.cast("long").alias("n_base"), first.cast("long").alias("first_word"), last.cast("long").alias("last_word"), base.alias("_base"), shares.alias("_shares")))))

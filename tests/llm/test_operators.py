@@ -357,6 +357,18 @@ def test_licenses(spark):
     assert license_scan.scan(docs(spark, [])).count() == 0
 
 
+def test_licenses_of_a_text_do_not_crowd_each_other_out(spark):
+    every = [(t, label) for label, t, _ in license_scan.TEMPLATES]
+    common = set(every[10][0].split())  # the words of bsd are the commonest here
+    prose = " ".join(w for w in license_scan.lexicon() if w not in common)
+    texts = [(1, f"{every[3][0]}. {every[10][0]}."), (2, " x ".join(t for t, _ in every)), (3, f"{prose} {every[10][0]} {prose}"), (4, prose)]
+    texts += [(10 + i, every[10][0]) for i in range(9)]
+    got = {r["doc_id"]: r for r in license_scan.scan(docs(spark, texts)).collect()}
+    assert got[1]["labels"] == "bsd,mit"
+    assert set(got[2]["labels"].split(",")) >= {label for _, label in every}
+    assert got[3]["labels"] == "bsd" and got[3]["score"] > 0.999 and got[4]["score"] == 0
+
+
 def test_embeddings(spark):
     r = np.random.default_rng(8)
     base = r.normal(size=(40, 16))
