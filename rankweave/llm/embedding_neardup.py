@@ -3,12 +3,15 @@
 In every pass, vectors of a label are ordered by the concatenated signs of random projections, read as one key, so that close vectors
 tend to stand close. The order is cut into tiles, and a vector is compared with those of its own tile and both
 neighbours, by cosine in double precision. Vectors with equal keys are compared however many there are, tile by tile.
-A pair counts in the first pass that brings it together, which both sides can tell from their tiles, so the passes' pairs are
+The more vectors the largest label has, the more leading signs a pair has to share to stand close, so the number of passes
+follows from that label's counted size. A pair counts in the first pass that brings it together, which both sides can tell from their tiles, so the passes' pairs are
 united without ever being listed: groups give link counts and a spanning forest only. Equal vectors are one from the start.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
@@ -16,11 +19,25 @@ from pyspark.sql import functions as F
 
 from .common import components, settled
 
-#: Cosine from which vectors are linked; passes, signs in a key, vectors in a tile.
+#: Cosine from which vectors are linked; fewest passes, fewest signs in a key, vectors in a tile.
 LEAST, PASSES, SIGNS, TILE = 0.93, 6, 24, 1024
+#: Share of the links at LEAST that all passes together are expected to find.
+RECALL = 0.95
 SEED = 7
 
 
+def plan(n: int, least: float = LEAST, tile: int = TILE) -> tuple[int, int]:
+    """Passes and signs for n vectors in the largest label.
+
+    Two vectors at an angle a differ in a sign with chance a / pi, and come to within 1.5 tiles once log2(n / 1.5 tiles) leading signs agree,
+    if signs part the vectors evenly.
+    """
+    leading = max(0.0, math.log2(max(1, n) / (1.5 * tile)))
+    met = (1 - math.acos(max(-1.0, min(1.0, least))) / math.pi) ** leading
+    passes = PASSES if met >= 1 else max(PASSES, math.ceil(math.log(1 - RECALL) / math.log1p(-met)))
+    return passes, max(SIGNS, math.ceil(leading) + 4)
+
+
 def _usable(v: Column) -> Column:
     """Whether a vector can be compared: no null or non-finite component, not all zero."""
     bad = F.exists(v, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
@@ -114,16 +131,19 @@ def _compare(least: float):
     return run
 
 
-def near_duplicates(embeddings: DataFrame, least: float = LEAST, passes: int = PASSES, signs: int = SIGNS, tile: int = TILE) -> DataFrame:
+def near_duplicates(embeddings: DataFrame, least: float = LEAST, passes: int | None = None, signs: int | None = None, tile: int = TILE) -> DataFrame:
     """(vec_id, n_links, component_id) for every row of (vec_id, embedding, label).
 
     Rows with a null label, a null or empty vector, a null or non-finite component or zero norm link with nothing; vectors of different length neither.
-    Equal vectors of a label link with each other. Other columns are ignored.
+    Equal vectors of a label link with each other. Other columns are ignored. Passes and signs follow from the largest label unless given.
     """
     prints = [F.xxhash64("embedding"), F.xxhash64(F.reverse("embedding"), F.lit(1))]
     rows = embeddings.select("vec_id", F.when(F.col("label").isNotNull() & _usable(F.col("embedding")), F.struct(F.col("label").cast("int").alias("label"), prints[0].alias("h1"), prints[1].alias("h2"))).alias("k"), "embedding")
     good = rows.where("k IS NOT NULL")
     distinct = settled(good.groupBy("k.label", "k.h1", "k.h2").agg(F.min("vec_id").alias("id"), F.count("*").alias("copies"), F.first("embedding").alias("vector")).withColumn("node", F.monotonically_increasing_id()))
+    largest = distinct.groupBy("label").count().agg(F.max("count")).first()[0] or 0
+    planned = plan(largest, least, tile)
+    passes, signs = passes or planned[0], signs or planned[1]
     placed = distinct.join(_tiles(distinct, passes, signs, tile), "node").select("node", "copies", "label", "vector", F.size("vector").alias("width"), "passes")
     per = placed.withColumn("p", F.explode("passes"))
     own, far = F.col("p.tile"), F.sequence(F.greatest("p.a", F.lit(0)), F.greatest("p.b", F.lit(0)))

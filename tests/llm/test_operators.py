@@ -392,6 +392,23 @@ def test_embeddings(spark):
     assert embedding_neardup.near_duplicates(frame.limit(0)).count() == 0
 
 
+def test_embedding_passes_grow_with_the_label(spark):
+    r = np.random.default_rng(5)
+    unit = lambda x: x / np.linalg.norm(x, axis=1)[:, None]
+    base = unit(r.normal(size=(3000, 32)))
+    aside = r.normal(size=base.shape)
+    aside = unit(aside - (aside * base).sum(axis=1)[:, None] * base)
+    vectors = np.vstack([base, 0.931 * base + np.sqrt(1 - 0.931**2) * aside]).astype(np.float32)
+    own = unit(vectors.astype(float))
+    links = int((own @ own.T >= 0.93).sum()) - len(own)
+    frame = spark.createDataFrame([(i, v.tolist(), 1) for i, v in enumerate(vectors)], "vec_id long, embedding array<float>, label int")
+    found = embedding_neardup.near_duplicates(frame, tile=3).agg(F.sum("n_links")).first()[0]
+    print("recall", found / links)
+    assert 0.9 <= found / links <= 1
+    counts = [embedding_neardup.plan(n)[0] for n in (0, 1, 10**5, 10**6, 10**7, 4 * 10**7, 10**9)]
+    assert counts == sorted(counts) and counts[0] == 6 and counts[-1] > 6
+
+
 def test_pii(spark):
     d = docs(spark, TEXTS)
     got = pii_surrogates.replace_entities(d, "key")
