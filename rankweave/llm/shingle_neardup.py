@@ -1,0 +1,107 @@
+"""Near copies by shared five-word shingles: every pair whose sets have a Jaccard similarity of 0.8 or more is linked.
+
+Fingerprints within a few bits miss most pairs near 0.8, so candidates come from the sets themselves. In any one order of
+all shingles (here the rarest of a sample first, then by hash), two sets so alike share one of the first fifth of either. Documents with such a shingle in common are compared by
+their whole sets. Neighbours under a shingle are compared first; what they join needs no further comparison, so dense groups
+cost little. Equal sets become one before that.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+from itertools import repeat
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from .common import components, settled
+
+WIDTH, SEED = 5, 42
+#: Least similarity, as a fraction so that no rounding decides.
+OVER, UNDER = 4, 5
+#: Documents in the sample for the order, and most shingles that it tells apart from rare ones. The order decides the cost, never the pairs.
+SAMPLE, KNOWN = 20_000, 200_000
+
+
+def shingles(text: bytes | None) -> np.ndarray:
+    """Sorted distinct hashes of a UTF-8 text's shingles; a shorter text is one shingle, one without words has none."""
+    words = text.lower().split() if text else []
+    spans = map(b" ".join, zip(*(words[i:] for i in range(WIDTH)), strict=False)) if len(words) > WIDTH else [b" ".join(words)] if words else []
+    return np.unique(np.frombuffer(b"".join(map(xxhash.xxh64_digest, spans, repeat(SEED))), np.int64))
+
+
+def _often(documents: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that several sampled documents have, sorted, and how many have each."""
+    every = documents.where("doc_id IS NOT NULL").select("doc_id", "text")
+    share = max(1, every.count() // SAMPLE)
+    sets = every.where(F.pmod(F.xxhash64("doc_id"), F.lit(share)) == 0).mapInArrow(_sets, "id long, hashes array<long>")
+    top = sets.select(F.explode("hashes").alias("s")).groupBy("s").count().where("count > 2").orderBy(F.desc("count"), "s").limit(KNOWN).toArrow().sort_by("s")
+    return top["s"].to_numpy(), top["count"].to_numpy()
+
+
+def _prints(often: np.ndarray, times: np.ndarray):
+    """(doc_id, text) to the set's hashes and size, and the shingles one of which every near copy shares."""
+
+    def first(s: np.ndarray) -> np.ndarray:
+        if len(often):
+            at = np.minimum(np.searchsorted(often, s), len(often) - 1)
+            s = s[np.argsort(np.where(often[at] == s, times[at], 0), kind="stable")]
+        return s[: len(s) + OVER * -len(s) // UNDER + 1]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingles(t.as_py()) for t in batch.column(1).cast(pa.binary())]
+            raw = [s.tobytes() for s in sets]
+            h1, h2 = ([xxhash.xxh64_intdigest(r, seed) - (1 << 63) for r in raw] for seed in (0, 1))
+            firsts = pa.array(map(first, sets), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(map(len, sets), pa.int32()), firsts], ["doc_id", "h1", "h2", "n", "first"])
+
+    return run
+
+
+def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        sets = pa.array([shingles(t.as_py()) for t in batch.column(1).cast(pa.binary())], pa.list_(pa.int64()))
+        yield pa.RecordBatch.from_arrays([batch.column(0), sets], ["id", "hashes"])
+
+
+def _alike(documents: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose whole sets are similar enough."""
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    read = documents.select("doc_id", "text").join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    sets = settled(read.mapInArrow(_sets, "id long, hashes array<long>"))
+    both = pairs.join(sets.toDF("a", "ha"), "a").join(sets.toDF("b", "hb"), "b")
+    return settled(both.where((OVER + UNDER) * F.size(F.array_intersect("ha", "hb")) >= OVER * (F.size("ha") + F.size("hb"))).select("a", "b"))
+
+
+def links(documents: DataFrame, classes: DataFrame) -> DataFrame:
+    """Pairs (a, b) that connect just what similar pairs connect; classes has (id, n, first), each set once."""
+    places = classes.select("id", "n", F.posexplode("first").alias("at", "shingle"))
+    line = Window.partitionBy("shingle").orderBy("n", "id")
+    places = places.select("*", F.count("*").over(Window.partitionBy("shingle")).alias("m"), F.lag("id").over(line).alias("prior"), F.lag("n").over(line).alias("prior_n"))
+    places = settled(places.where("m > 1").drop("m"))
+    near = lambda small, large: UNDER * F.col(small) >= OVER * F.col(large)
+    lines = settled(places.where(near("prior_n", "n") & (F.col("prior") != F.col("id"))).select(F.col("prior").alias("a"), F.col("id").alias("b")).distinct())
+    found = _alike(documents, lines)
+    joined = places.drop("prior", "prior_n").join(components(found), places["id"] == F.col("node"), "left").select("id", "n", "at", "shingle", F.coalesce("component", "id").alias("c"))
+    joined = settled(joined)
+    open_ = joined.groupBy("shingle").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("shingle")
+    left = joined.join(open_, "shingle")
+    right = left.select("shingle", *(F.col(x).alias(f"{x}2") for x in ("id", "n", "at", "c")))
+    rest = F.least(F.col("n") - F.col("at"), F.col("n2") - F.col("at2"))  # the most they share, if this is the first shingle that they do
+    could = (F.struct("n", "id") < F.struct("n2", "id2")) & (F.col("c") != F.col("c2")) & near("n", "n2") & ((OVER + UNDER) * rest >= OVER * (F.col("n") + F.col("n2")))
+    pairs = settled(left.join(right, "shingle").where(could).select(F.col("id").alias("a"), F.col("id2").alias("b")).distinct().join(lines, ["a", "b"], "left_anti"))
+    return found.unionByName(_alike(documents, pairs))
+
+
+def keep_one(documents: DataFrame) -> DataFrame:
+    """The rows whose doc_id is the smallest that links reach, each (doc_id, text) once, and rows without doc_id; all their columns."""
+    prints = settled(documents.select("doc_id", "text").where("doc_id IS NOT NULL").mapInArrow(_prints(*_often(documents)), "doc_id long, h1 long, h2 long, n int, first array<long>"))
+    classes = settled(prints.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "first")).alias("s")).select("h1", "h2", F.col("s.doc_id").alias("id"), "s.n", "s.first"))
+    reached = components(links(documents, classes))
+    known = classes.join(reached, classes["id"] == reached["node"], "left").select("h1", "h2", F.coalesce("component", "id").alias("component_id"))
+    first = settled(prints.select("doc_id", "h1", "h2").join(known, ["h1", "h2"]).where("doc_id = component_id").select("doc_id").distinct())
+    return documents.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).unionByName(documents.where("doc_id IS NULL"))

@@ -452,3 +452,33 @@ def test_pipeline(spark):
     assert bad.join(first, "doc_id", "left_anti").count() == 0, "clean documents stay"
     packed = corpus_pipeline.run(spark, DATA)
     assert {r["doc_id"] for r in packed.select("doc_id").collect()} == {r["doc_id"] for r in kept.select("doc_id").collect()}
+
+
+def test_pipeline_keeps_one_of_near_copies(spark):
+    r = random.Random(4)
+    vocabulary = [f"w{i}" for i in range(400)]
+    texts = [None, "", "one two", "One  two", "one two three"]
+    for n in (12, 30, 60, 100, 200) * 6:
+        words = r.choices(vocabulary, k=n)
+        texts.append(" ".join(words))
+        for edits in (1, 1, 2, 3, 5):
+            words = list(words)
+            for _ in range(edits):
+                words[r.randrange(n)] = r.choice(vocabulary)
+            texts.append(" ".join(words))
+    shared = " ".join(vocabulary[:8])
+    texts += [f"{shared} " + " ".join(r.choices(vocabulary, k=20)) for _ in range(20)]
+    order = r.sample(range(len(texts)), len(texts))
+    texts = [texts[i] for i in order]
+
+    def shingles(t):
+        words = (t or "").lower().split()
+        return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
+
+    sets, head = [shingles(t) for t in texts], list(range(len(texts)))
+    for i, j in itertools.combinations(range(len(texts)), 2):
+        if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+            a, b = sorted((head[i], head[j]))
+            head = [a if h == b else h for h in head]
+    kept = corpus_pipeline.keep_one_of_copies(spark, docs(spark, list(enumerate(texts))), DATA)
+    assert sorted(x["doc_id"] for x in kept.collect()) == sorted(set(head))
