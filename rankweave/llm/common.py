@@ -4,10 +4,10 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Edges that one worker holds at a time while it thins them out.
@@ -21,31 +21,95 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none, as in tests."""
+    """The folder that driver and executors share. A local one only where the session names none and has no other machine, as in tests; else it has to be named."""
     sc = spark.sparkContext
     folder = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not folder:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="rankweave-")
-    if not sc.getCheckpointDir():
         sc.setCheckpointDir(folder)
     return folder.rstrip("/")
 
 
+#: Tables written to the shared folder and not removed yet, oldest first.
+MADE: list[str] = []
+
+
 def scratch(spark: SparkSession, what: str) -> str:
     """A new path in the shared folder."""
-    return f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}"
+    MADE.append(path)
+    return path
 
 
 def remove(spark: SparkSession, path: str) -> None:
     jvm = spark._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)
     at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    if path in MADE:
+        MADE.remove(path)
+
+
+def sweep(spark: SparkSession, since: int = 0) -> None:
+    """Remove what operators have left in the shared folder: tables from the ``since``-th on. What reads them has to be written by then."""
+    for path in MADE[since:]:
+        remove(spark, path)
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """The same rows from reliable storage: lost executors cost no recomputation, plans start anew."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+    """The same rows from a table in the shared folder: lost executors cost no recomputation, plans start anew and know the size. ``sweep`` removes it."""
+    path = scratch(df.sparkSession, "table")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def dealt(df: DataFrame) -> DataFrame:
+    """The same rows over at least as many tasks as the cluster runs: a small table's rows may be about to grow by far."""
+    return df.repartition(max(df.sparkSession.sparkContext.defaultParallelism, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+
+
+#: Rows up to which a table of ids goes to every task: some 100 bytes each there, 64 MB or so in all.
+FEW = 600_000
+
+
+def few(df: DataFrame, rows: int) -> DataFrame:
+    """With a broadcast hint if ``rows`` rows, which the caller has counted, are few enough."""
+    return F.broadcast(df) if rows <= FEW else df
+
+
+def once(documents: DataFrame) -> DataFrame:
+    """Rows that repeat both doc_id and text come once, whichever of them. Only rows whose doc_id repeats are shuffled with their texts."""
+    again = settled(documents.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    n = again.count()
+    if not n:
+        return documents
+    several = documents.join(few(again, n), "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    return documents.join(few(again, n), "doc_id", "left_anti").unionByName(several)
+
+
+#: Lengths that one step of ``starts`` sums in a row.
+STRETCH = 256
+
+
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body of a value that is worked out once."""
+    return F.transform(F.array(value), body)[0]
+
+
+def starts(lengths: Column) -> Column:
+    """By place, the sum of the lengths before. In two levels, as an array that grows by appending is copied every time."""
+    none = F.lit([]).cast("array<int>")
+
+    def summed(a: Column) -> Column:
+        add = lambda acc, n: F.struct((acc["at"] + n).alias("at"), F.array_append(acc["seen"], acc["at"]).alias("seen"))
+        return F.aggregate(a, F.struct(F.lit(0).alias("at"), none.alias("seen")), add)
+
+    def of(all_: Column) -> Column:
+        cut = F.transform(F.sequence(F.lit(0), F.floor((F.size(all_) - 1) / STRETCH).cast("int")), lambda b: summed(F.slice(all_, b * STRETCH + 1, STRETCH)))
+        return let(cut, lambda parts: F.flatten(F.zip_with(parts, summed(F.transform(parts, lambda p: p["at"]))["seen"], lambda p, before: F.transform(p["seen"], lambda x: x + before))))
+
+    return let(lengths, lambda x: F.when(F.size(x) > STRETCH, of(x)).when(F.size(x) > 0, summed(x)["seen"]).otherwise(none))
 
 
 def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -88,8 +152,11 @@ def components(edges: DataFrame) -> DataFrame:
     dense group are never shuffled. Then every round points each node at its smallest neighbour and
     that neighbour's own smallest; both are a join and a map-side combined aggregate. No edge reaches the driver.
     """
+    spark, mark = edges.sparkSession, len(MADE)
     state = settled(edges.mapInArrow(forest, "hi long, lo long").groupBy("hi", "lo").agg(F.lit(True).alias("moved")))
     for _ in range(MOST_ROUNDS):
+        for path in MADE[mark:-1]:  # a former round's table has been read for the last time
+            remove(spark, path)
         if not state.agg(F.max("moved")).first()[0]:
             return state.select(F.col("hi").alias("node"), F.col("lo").alias("component"))
         least = state.groupBy("hi").agg(F.min("lo").alias("least"))

@@ -50,6 +50,46 @@ def fingerprint(text: bytes | None, width: int = SHINGLE_WORDS) -> int:
     return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True)
 
 
+def _mixed(x: np.ndarray, lane: int) -> np.ndarray:
+    """Another 64 bits for every lane, from one hash (the finaliser of SplitMix64)."""
+    with np.errstate(over="ignore"):
+        x = x + np.uint64(lane + 1) * np.uint64(0x9E3779B97F4A7C15)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return x ^ (x >> np.uint64(31))
+
+
+def shingles(text: bytes | None, width: int) -> np.ndarray:
+    """Sorted distinct hashes of a UTF-8 text's shingles; a shorter text is one shingle, one without words has none."""
+    words = text.lower().split() if text else []
+    spans = map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False)) if len(words) > width else [b" ".join(words)] if words else []
+    return np.unique(np.frombuffer(b"".join(map(xxhash.xxh64_digest, spans, repeat(SEED))), ">u8").astype(np.uint64))
+
+
+def lanes_of(hashes: np.ndarray, lanes: int) -> list[int]:
+    """A long fingerprint of a set of shingles, as signed numbers of 64 bits; zeros for the empty set."""
+    out = []
+    for lane in range(lanes):
+        counts = np.zeros(64, np.int64)
+        for at in range(0, len(hashes), BLOCK):
+            counts += _bit_counts(_mixed(hashes[at : at + BLOCK], lane).astype(">u8").tobytes())
+        out.append(int.from_bytes(np.packbits(2 * counts > len(hashes)).tobytes(), "big", signed=True))
+    return out
+
+
+def long_fingerprints(width: int, lanes: int):
+    """For mapInArrow: (doc_id, text) to (doc_id, h1, h2, n, fps): a digest and the size of the text's set of shingles, and its long fingerprint."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = (shingles(t.as_py(), width) for t in batch.column(1).cast(pa.binary()))
+            rows = [(xxhash.xxh64_intdigest(x, 0) - (1 << 63), xxhash.xxh64_intdigest(x, 1) - (1 << 63), len(s), lanes_of(s, lanes)) for s in sets for x in (s.tobytes(),)]
+            cols = [pa.array([r[i] for r in rows], k) for i, k in enumerate((pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64())))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *cols], ["doc_id", "h1", "h2", "n", "fps"])
+
+    return run
+
+
 def fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """For mapInArrow: (doc_id, text) to (doc_id, fp)."""
     for batch in batches:

@@ -11,15 +11,18 @@ all 64 bits, and a pair is reported at the first piece that brings it together,
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import reduce
 from itertools import combinations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, settled
-from .simhash_fp import fingerprints
+from .common import components, dealt, few, once, settled
+from .simhash_fp import fingerprints, long_fingerprints, shingles
 
 #: Most differing bits of linked fingerprints.
 THRESHOLD = 4
@@ -114,12 +117,114 @@ def near_duplicates(documents: DataFrame, code: AnchorCode = AnchorCode()) -> Da
     """
     prints = settled(documents.select("doc_id", "text").mapInArrow(fingerprints, "doc_id long, fp long"))
     alike = settled(prints.where("doc_id IS NOT NULL").groupBy("fp").agg(F.min("doc_id").alias("id")))
-    reached = components(links(alike, code))
+    reached = components(links(dealt(alike), code))
     classes = settled(alike.join(reached, alike["id"] == reached["node"], "left").select("fp", F.coalesce("component", "id").alias("component_id")))
     return prints.join(classes, "fp", "left").select("doc_id", "fp", "component_id")
 
 
 def keep_one(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
-    """The rows whose doc_id is the smallest of their component, each (doc_id, text) once, and rows without doc_id; all their columns."""
-    first = near_duplicates(documents, code).where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    return documents.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).unionByName(documents.where("doc_id IS NULL"))
+    """The rows whose doc_id is the smallest of their component, each (doc_id, text) once, and rows without doc_id; all their columns. Texts aren't shuffled for it unless very many rows go."""
+    found = near_duplicates(documents, code).where("doc_id IS NOT NULL")
+    gone = settled(found.groupBy("doc_id").agg(F.min("component_id").alias("c")).where("doc_id <> c").select("doc_id"))
+    return once(documents.join(few(gone, gone.count()), "doc_id", "left_anti"))
+
+
+# Near copies by shingle similarity: long fingerprints bring candidates together, the texts themselves decide.
+
+#: Words of a shingle, and the least Jaccard similarity as a fraction so that no rounding decides.
+WIDTH, OVER, UNDER = 5, 4, 5
+#: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
+#: 18 pieces of six lanes one is with 0.95 (0.99 at 0.85, 0.9999 at 0.9).
+LANES = 6
+#: Bits of a lane, and share of all bits, in which candidates may differ: two and three deviations over the mean at similarity 0.8.
+LANE_BITS, BIT_SHARE = 19, 0.195
+#: Leading bits of the next lane that the first round's groups also share, so that chance neighbours hardly get in between copies.
+ASIDE = 8
+
+
+def _distance(a: str, b: str, lanes: int) -> Column:
+    return reduce(Column.__add__, [F.bit_count(F.col(a)[i].bitwiseXOR(F.col(b)[i])) for i in range(lanes)])
+
+
+def _could(n: str, m: str) -> Column:
+    """Whether sets of these sizes can be similar enough."""
+    return UNDER * F.least(F.col(n), F.col(m)) >= OVER * F.greatest(F.col(n), F.col(m))
+
+
+def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """For mapInArrow over (a, b, text_a, text_b): the pairs whose sets are similar enough."""
+    for batch in batches:
+        known: dict[int, np.ndarray] = {}
+        keep = []
+        for row in zip(*(batch.column(i) for i in range(4)), strict=True):
+            a, b = row[0].as_py(), row[1].as_py()
+            sets = []
+            for key, text in ((a, row[2]), (b, row[3])):
+                raw = text.as_py().encode()
+                at = (key, len(raw), hash(raw))
+                if at not in known:
+                    known[at] = shingles(raw, WIDTH)
+                sets.append(known[at])
+            both = len(np.intersect1d(*sets, assume_unique=True))
+            keep.append((OVER + UNDER) * both >= OVER * (len(sets[0]) + len(sets[1])))
+        yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+
+def _alike(documents: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The pairs (a, b) of doc_ids whose texts' whole sets are similar enough. Texts that are in no pair aren't shuffled."""
+    pairs = settled(pairs)
+    ids = settled(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
+    texts = documents.select("doc_id", "text").where("text IS NOT NULL").join(few(ids, ids.count()), "doc_id", "left_semi")
+    both = pairs.join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b").select("a", "b", "text_a", "text_b")
+    return settled(dealt(both).mapInArrow(_verify, "a long, b long"))
+
+
+def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES) -> DataFrame:
+    """(doc_id, component_id) for every doc_id that isn't the smallest one reached by links; documents link if their five-word shingles are alike to 0.8 or more.
+
+    Equal sets are one from the start. A first round compares every set with the smallest doc_id at its homes and verifies one link each, which
+    joins dense groups; the second round compares replicas with homes as ``links`` does, but only across what isn't joined yet.
+    Null and word-free texts are alike among themselves. Rows without doc_id link nothing.
+    """
+    every = documents.select("doc_id", "text").where("doc_id IS NOT NULL")
+    prints = settled(every.mapInArrow(long_fingerprints(WIDTH, lanes), "doc_id long, h1 long, h2 long, n int, fps array<long>"))
+    classes = settled(prints.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "fps")).alias("s")).select("h1", "h2", F.col("s.doc_id").alias("id"), "s.n", "s.fps"))
+    same = prints.select("doc_id", "h1", "h2").join(classes.select("h1", "h2", "id"), ["h1", "h2"]).where("doc_id <> id").select(F.col("id").alias("a"), F.col("doc_id").alias("b"))
+    masks = code.masks()
+    spots = [(lane, mask, (lane + 1) % lanes) for lane in range(lanes) for mask in masks]
+    most = int(BIT_SHARE * 64 * lanes)
+
+    def placed(df: DataFrame, copies: bool, *keep: str) -> DataFrame:
+        """A row for each place: number of the piece, anchor, and the lane beside it, which the piece tells nothing of."""
+        entries = []
+        for k, (lane, mask, beside) in enumerate(spots):
+            home, near = _anchors(F.col("fps")[lane], mask)
+            anchors = near if copies else F.array(home)
+            entries.append(F.arrays_zip(F.array_repeat(F.lit(k), F.size(anchors)).alias("k"), anchors.alias("anchor"), F.array_repeat(F.col("fps")[beside], F.size(anchors)).alias("beside")))
+        return df.select(*keep, F.explode(F.concat(*entries)).alias("x")).select(*keep, "x.*")
+
+    at_home = placed(dealt(classes.where("n > 0")), False, "id", "n", "fps").withColumn("aside", F.shiftrightunsigned("beside", 64 - ASIDE))
+    heads = at_home.groupBy("k", "anchor", "aside").agg(F.min(F.struct("id", "n", "fps")).alias("h"), F.count("*").alias("m")).where("m > 1")
+    met = at_home.join(heads.select("k", "anchor", "aside", F.col("h.id").alias("a"), F.col("h.n").alias("m"), F.col("h.fps").alias("other")), ["k", "anchor", "aside"])
+    met = met.where((F.col("a") < F.col("id")) & _could("n", "m")).select("a", F.col("id").alias("b"), _distance("fps", "other", lanes).alias("d")).where(F.col("d") <= most)
+    first = _alike(documents, met.groupBy("b").agg(F.min(F.struct("d", "a")).alias("s")).select("s.a", "b"))
+    reached = components(first)
+    grouped = classes.where("n > 0").join(reached, F.col("id") == F.col("node"), "left").select("id", F.coalesce("component", "id").alias("c"), "n", "fps")
+    grouped = dealt(settled(grouped))
+    left = placed(grouped, False, "id", "c", "n")
+    right = placed(grouped, True, "id", "c", "n").select("k", "anchor", *(F.col(x).alias(f"{x}2") for x in ("id", "c", "n", "beside")))
+    apart = (F.col("id") < F.col("id2")) & (F.col("c") != F.col("c2")) & _could("n", "n2") & (F.bit_count(F.col("beside").bitwiseXOR(F.col("beside2"))) <= LANE_BITS)
+    pairs = settled(left.join(right, ["k", "anchor"]).where(apart).select(F.col("id").alias("a"), F.col("id2").alias("b")).distinct())
+    prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
+    close = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
+    second = _alike(documents, close)
+    return components(first.unionByName(second).unionByName(same)).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
+
+
+def keep_one_of_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES) -> DataFrame:
+    """The rows whose doc_id is the smallest of its near copies, each (doc_id, text) once, and rows without doc_id; all their columns.
+
+    Ids that go are sent to every task if few enough, so that texts aren't shuffled; else by a join.
+    """
+    gone = settled(near_copies(documents, code, lanes).select("doc_id"))
+    return once(documents.join(few(gone, gone.count()), "doc_id", "left_anti"))
