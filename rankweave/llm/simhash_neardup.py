@@ -11,7 +11,7 @@ all 64 bits, and a pair is reported at the first piece that brings it together,
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from functools import reduce
 from itertools import combinations
@@ -136,8 +136,8 @@ WIDTH, OVER, UNDER = 5, 4, 5
 #: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
 #: 18 pieces of six lanes one is with 0.95 (0.99 at 0.85, 0.9999 at 0.9).
 LANES = 6
-#: Bits of a lane, and share of all bits, in which candidates may differ: two and three deviations over the mean at similarity 0.8.
-LANE_BITS, BIT_SHARE = 19, 0.195
+#: Bits of half a lane, and share of all bits, in which candidates may differ: over two deviations more than the mean at similarity 0.8.
+LANE_BITS, BIT_SHARE = 10, 0.195
 #: Leading bits of the next lane that the first round's groups also share, so that chance neighbours hardly get in between copies.
 ASIDE = 8
 
@@ -146,9 +146,25 @@ def _distance(a: str, b: str, lanes: int) -> Column:
     return reduce(Column.__add__, [F.bit_count(F.col(a)[i].bitwiseXOR(F.col(b)[i])) for i in range(lanes)])
 
 
-def _could(n: str, m: str) -> Column:
-    """Whether sets of these sizes can be similar enough."""
-    return UNDER * F.least(F.col(n), F.col(m)) >= OVER * F.greatest(F.col(n), F.col(m))
+def _numbered(k: int, mask: int) -> Callable[[Column], Column]:
+    """An anchor of the k-th place as a number: the bits under the mask side by side, below k."""
+    runs, at = [], 0
+    while mask >> at:
+        if mask >> at & 1:
+            width = (~(mask >> at) & ((mask >> at) + 1)).bit_length() - 1
+            runs.append((at, width))
+            at += width
+        else:
+            at += 1
+
+    def number(anchor: Column) -> Column:
+        parts, low = [F.lit(k << 40)], 0
+        for start, width in runs:
+            parts.append(F.shiftleft(F.shiftrightunsigned(anchor, start).bitwiseAND(F.lit((1 << width) - 1).cast("long")), low))
+            low += width
+        return reduce(Column.bitwiseOR, parts)
+
+    return number
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -190,34 +206,39 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     prints = settled(every.mapInArrow(long_fingerprints(WIDTH, lanes), "doc_id long, h1 long, h2 long, n int, fps array<long>"))
     classes = settled(prints.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "fps")).alias("s")).select("h1", "h2", F.col("s.doc_id").alias("id"), "s.n", "s.fps"))
     same = prints.select("doc_id", "h1", "h2").join(classes.select("h1", "h2", "id"), ["h1", "h2"]).where("doc_id <> id").select(F.col("id").alias("a"), F.col("doc_id").alias("b"))
-    masks = code.masks()
-    spots = [(lane, mask, (lane + 1) % lanes) for lane in range(lanes) for mask in masks]
+    spots = [(lane, mask, (lane + 1) % lanes) for lane in range(lanes) for mask in code.masks()]
     most = int(BIT_SHARE * 64 * lanes)
 
     def placed(df: DataFrame, copies: bool, *keep: str) -> DataFrame:
-        """A row for each place: number of the piece, anchor, and the lane beside it, which the piece tells nothing of."""
+        """A row for each place: its number and anchor as one key, and of the lane beside it, of which the piece tells nothing, 32 bits with the set's size, and ASIDE others."""
         entries = []
         for k, (lane, mask, beside) in enumerate(spots):
             home, near = _anchors(F.col("fps")[lane], mask)
-            anchors = near if copies else F.array(home)
-            entries.append(F.arrays_zip(F.array_repeat(F.lit(k), F.size(anchors)).alias("k"), anchors.alias("anchor"), F.array_repeat(F.col("fps")[beside], F.size(anchors)).alias("beside")))
+            keys = F.transform(near if copies else F.array(home), _numbered(k, mask))
+            other = F.col("fps")[beside]
+            tag = F.shiftleft(F.col("n").cast("long"), 32).bitwiseOR(other.bitwiseAND(F.lit(0xFFFFFFFF)))
+            entries.append(F.arrays_zip(keys.alias("key"), F.array_repeat(tag, F.size(keys)).alias("tag"), F.array_repeat(F.shiftrightunsigned(other, 64 - ASIDE), F.size(keys)).alias("aside")))
         return df.select(*keep, F.explode(F.concat(*entries)).alias("x")).select(*keep, "x.*")
 
-    at_home = placed(dealt(classes.where("n > 0")), False, "id", "n", "fps").withColumn("aside", F.shiftrightunsigned("beside", 64 - ASIDE))
-    heads = at_home.groupBy("k", "anchor", "aside").agg(F.min(F.struct("id", "n", "fps")).alias("h"), F.count("*").alias("m")).where("m > 1")
-    met = at_home.join(heads.select("k", "anchor", "aside", F.col("h.id").alias("a"), F.col("h.n").alias("m"), F.col("h.fps").alias("other")), ["k", "anchor", "aside"])
-    met = met.where((F.col("a") < F.col("id")) & _could("n", "m")).select("a", F.col("id").alias("b"), _distance("fps", "other", lanes).alias("d")).where(F.col("d") <= most)
-    first = _alike(documents, met.groupBy("b").agg(F.min(F.struct("d", "a")).alias("s")).select("s.a", "b"))
+    def close(a: str, b: str) -> Column:
+        n, m = F.shiftright(a, 32), F.shiftright(b, 32)
+        return (F.bit_count(F.col(a).bitwiseXOR(F.col(b)).bitwiseAND(F.lit(0xFFFFFFFF))) <= LANE_BITS) & (UNDER * F.least(n, m) >= OVER * F.greatest(n, m))
+
+    at_home = placed(dealt(classes.where("n > 0")), False, "id")
+    heads = at_home.groupBy("key", "aside").agg(F.min(F.struct("id", "tag")).alias("h"), F.count("*").alias("m")).where("m > 1")
+    met = at_home.join(heads.select("key", "aside", F.col("h.id").alias("a"), F.col("h.tag").alias("other")), ["key", "aside"]).where((F.col("a") < F.col("id")) & close("tag", "other"))
+    nearest = met.groupBy("id").agg(F.min(F.struct(F.bit_count(F.col("tag").bitwiseXOR(F.col("other")).bitwiseAND(F.lit(0xFFFFFFFF))).alias("d"), "a")).alias("s"))
+    first = _alike(documents, nearest.select("s.a", F.col("id").alias("b")))
     reached = components(first)
     grouped = classes.where("n > 0").join(reached, F.col("id") == F.col("node"), "left").select("id", F.coalesce("component", "id").alias("c"), "n", "fps")
     grouped = dealt(settled(grouped))
-    left = placed(grouped, False, "id", "c", "n")
-    right = placed(grouped, True, "id", "c", "n").select("k", "anchor", *(F.col(x).alias(f"{x}2") for x in ("id", "c", "n", "beside")))
-    apart = (F.col("id") < F.col("id2")) & (F.col("c") != F.col("c2")) & _could("n", "n2") & (F.bit_count(F.col("beside").bitwiseXOR(F.col("beside2"))) <= LANE_BITS)
-    pairs = settled(left.join(right, ["k", "anchor"]).where(apart).select(F.col("id").alias("a"), F.col("id2").alias("b")).distinct())
+    left = placed(grouped, False, "id", "c").drop("aside")
+    right = placed(grouped, True, "id", "c").select("key", *(F.col(x).alias(f"{x}2") for x in ("id", "c", "tag")))
+    apart = (F.col("id") < F.col("id2")) & (F.col("c") != F.col("c2")) & close("tag", "tag2")
+    pairs = settled(left.join(right, "key").where(apart).select(F.col("id").alias("a"), F.col("id2").alias("b")).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
-    close = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
-    second = _alike(documents, close)
+    near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
+    second = _alike(documents, near)
     return components(first.unionByName(second).unionByName(same)).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
 
 
