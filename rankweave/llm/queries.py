@@ -19,8 +19,8 @@ from .secret_scan import BASE, listed, scan
 from .simhash_neardup import near_duplicates
 from .warc_archive import round_trip
 
-#: Whoever knows the key can tell which surrogate an entity gets; a real run passes its own.
-PII_KEY = "surrogate-key"
+#: Whoever knows the key can tell which surrogate an entity gets: a real run sets its own under this name of the session's settings. Without it comes a test key.
+PII_KEY, TEST_KEY = "spark.rankweave.surrogateKey", "surrogate-key"
 
 
 def op1_simhash_anchor_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -67,7 +67,7 @@ def op9_embedding_passes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = replace_entities(table(spark, sf_dir, "documents"), PII_KEY)
+    done = replace_entities(table(spark, sf_dir, "documents"), spark.conf.get(PII_KEY, TEST_KEY))
     return done.select("doc_id", *counts(F.col("_entities")), F.size("_entities").cast("long").alias("n_entities"), "text")
 
 
