@@ -15,6 +15,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import let, starts
+
 # Phrases and labels of the base, templates with label, words, and key phrases (any of a line's alternatives, all lines).
 PHRASES = (("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit"))
 TEMPLATES = (
@@ -83,14 +85,14 @@ def rarity(documents: DataFrame) -> dict[str, float]:
 def _places(text: Column) -> Column:
     """Array of (word, at) of every licence word of the text."""
     pattern = _any_word(lexicon())
-    rows = F.arrays_zip(F.split(text, pattern, -1).alias("before"), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("word"))
+    none = F.lit([]).cast("array<struct<word:string,at:int>>")
 
-    def add(acc: Column, x: Column) -> Column:
-        at = acc["next"] + _words(x["before"])
-        return F.struct((at + 1).alias("next"), F.array_append(acc["found"], F.struct(F.lower(x["word"]).alias("word"), at.alias("at"))).alias("found"))
+    def located(rows: Column) -> Column:
+        """Words before each: those between, and the licence words themselves."""
+        return let(F.transform(rows, lambda x: F.struct(x["word"].alias("word"), _words(x["before"]).alias("n"))), lambda seen: F.zip_with(seen, starts(F.transform(seen, lambda x: x["n"] + 1)), lambda x, before: F.struct(F.lower(x["word"]).alias("word"), (before + x["n"]).alias("at"))))
 
-    none = F.lit([]).cast("array<struct<word:string,at:int>>")
-    found = F.aggregate(F.filter(rows, lambda x: x["word"].isNotNull()), F.struct(F.lit(0).alias("next"), none.alias("found")), add, lambda a: a["found"])
+    zipped = F.arrays_zip(F.split(text, pattern, -1).alias("before"), F.regexp_extract_all(text, F.lit(pattern), F.lit(0)).alias("word"))
+    found = let(zipped, lambda x: let(F.slice(x, F.lit(1), F.size(x) - 1), located))
     return F.when(F.rlike(text, F.lit(pattern)), found).otherwise(none)
 
 

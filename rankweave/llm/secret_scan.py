@@ -1,11 +1,13 @@
 """Secret scans by patterns and by a battery of randomness tests. DataFrame functions only.
 
-Every run of 20 or more key characters with a letter and a digit is a candidate. Its encoding is inferred from its
-characters, and three tests ask whether it is uniform over that alphabet: chi-squared over symbols, runs of its upper and lower
+Candidates are runs of 16 or more key characters with a letter and a digit, and runs of 24 or more with letters only; shorter ones tell too little. A
+leading name such as ``sk_live_`` is set aside, and separators between characters of a plain alphabet go. The encoding is then inferred from the
+characters, and three tests ask whether they are uniform over that alphabet: chi-squared over symbols, runs of its upper and lower
 half, correlation of neighbours. Fisher's rule makes them one p, uniform for random keys and near 0 for words and counters.
 False discoveries are held down apart for each encoding and class of lengths, as short runs tell less: of the runs with
 p above a cut, twice as many as lie above one half, times the share above the cut, are taken to be random; the cut is the
-lowest for which at most ``RATE`` of what it lets through isn't. That needs counts over the whole corpus: a histogram of bounded size.
+lowest for which at most ``RATE`` of what it lets through isn't, give or take a standard error. That needs counts of different runs over the whole corpus: a histogram of bounded size.
+Whoever is in a class with too few random runs among many words isn't found: there the rate can't be kept.
 """
 
 from __future__ import annotations
@@ -16,6 +18,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import let, starts
+
 #: Kinds by name, in order, with pattern, the group whose length counts, and that length. Fixed values.
 BASE = (
     ("assign", r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 6),
@@ -24,26 +28,28 @@ BASE = (
 )
 #: Kind of the spans that the battery adds.
 ADDED = "random"
-CANDIDATE = r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])(?=[0-9+/_-]*+[A-Za-z])[A-Za-z0-9+/_-]{20,}+={0,2}"
+CANDIDATE = (
+    r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z0-9+/_-]{16})(?:(?=[A-Za-z+/_-]*+[0-9])(?=[0-9+/_-]*+[A-Za-z])[A-Za-z0-9+/_-]++|[+/_-]*+[A-Za-z][A-Za-z+/_-]{23,}+(?![0-9]))={0,2}"
+)
+#: A name before a key, which is left out of the tests if a key's length remains.
+NAMED = r"^(?:[A-Za-z][A-Za-z0-9]{0,7}[_-]){1,3}(?=[A-Za-z0-9+/_-]{16})"
 _DIGITS, _LOWER = "0123456789", "abcdefghijklmnopqrstuvwxyz"
-#: Encodings with the pattern of the whole run and the alphabet; the first that fits counts.
+#: Encodings with the pattern of the whole run, padding and (but for the last) separators gone, and the alphabet; the first that fits counts.
 ENCODINGS = (
     ("hex", r"^([0-9a-f]+|[0-9A-F]+)$", _DIGITS + "abcdef"),
-    ("base32", r"^[A-Z2-7]+=*$", _LOWER + "234567"),
+    ("base26", r"^([a-z]+|[A-Z]+)$", _LOWER),
+    ("base32", r"^[A-Z2-7]+$", _LOWER + "234567"),
     ("base36", r"^([0-9a-z]+|[0-9A-Z]+)$", _DIGITS + _LOWER),
+    ("base52", r"^[A-Za-z]+$", _LOWER.upper() + _LOWER),
+    ("base62", r"^[A-Za-z0-9]+$", _LOWER.upper() + _LOWER + _DIGITS),
     ("base64", r"^(?=.*[A-Z])(?=.*[a-z]).+$", _LOWER.upper() + _LOWER + _DIGITS + "+/"),
 )
 #: Lengths at which a class of lengths begins.
-CLASSES = (20, 28, 40, 64, 128)
+CLASSES = (16, 20, 28, 40, 64, 128)
 RATE = 0.1
 BINS = 20
 
 
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """body of a value that is worked out once."""
-    return F.transform(F.array(value), body)[0]
-
-
 def _tail(z: Column) -> Column:
     """P(|N| > |z|) of a standard normal N; error under 2e-7 (Abramowitz and Stegun, 7.1.26)."""
     sums = (1.061405429, -1.453152027, 1.421413741, -0.284496736, 0.254829592)
@@ -58,17 +64,19 @@ def spans(text: Column, kind: str, pattern: str, group: int = 0, least: int = 1)
     """Array of (start, order, kind, end, match): code points, end exclusive; matches whose group is shorter than ``least`` go."""
     order = F.lit([k for k, *_ in BASE].index(kind) if kind != ADDED else len(BASE))
     whole, part = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
-    between = F.split(text, pattern, -1)
+    none = F.lit([]).cast("array<struct<start:int,order:int,kind:string,end:int,match:string>>")
 
-    def add(acc: Column, x: Column) -> Column:
-        start = acc["at"] + F.length(x["between"])
-        end = start + F.length(x["whole"])
-        one = F.struct(start.alias("start"), order.alias("order"), F.lit(kind).alias("kind"), end.alias("end"), x["whole"].alias("match"))
-        return F.struct(end.alias("at"), F.when(F.length(x["part"]) >= least, F.array_append(acc["found"], one)).otherwise(acc["found"]).alias("found"))
+    def located(rows: Column) -> Column:
+        steps = F.transform(rows, lambda x: F.length(x["between"]) + F.length(x["whole"]))
 
-    none = F.lit([]).cast("array<struct<start:int,order:int,kind:string,end:int,match:string>>")
-    rows = F.arrays_zip(between.alias("between"), whole.alias("whole"), part.alias("part"))
-    found = F.aggregate(F.slice(rows, F.lit(1), F.size(whole)), F.struct(F.lit(0).alias("at"), none.alias("found")), add, lambda a: a["found"])
+        def one(x: Column, before: Column) -> Column:
+            start = before + F.length(x["between"])
+            return F.struct(start.alias("start"), order.alias("order"), F.lit(kind).alias("kind"), (start + F.length(x["whole"])).alias("end"), x["whole"].alias("match"), (F.length(x["part"]) >= least).alias("long"))
+
+        return F.transform(F.filter(F.zip_with(rows, starts(steps), one), lambda x: x["long"]), lambda x: x.dropFields("long"))
+
+    zipped = F.arrays_zip(F.split(text, pattern, -1).alias("between"), whole.alias("whole"), part.alias("part"))
+    found = let(zipped, lambda x: let(F.slice(x, F.lit(1), F.size(x) - 1), located))
     return F.when(F.rlike(text, F.lit(pattern)), found).otherwise(none)
 
 
@@ -129,12 +137,16 @@ def candidates(text: Column) -> Column:
     """Array of spans, each with its encoding (null: none fits), class of lengths and p."""
 
     def measure(s: Column) -> Column:
-        run = s["match"]
+        return let(F.regexp_replace(F.rtrim(s["match"], F.lit("=")), NAMED, ""), lambda run: let(F.translate(run, "-_", ""), lambda core: of(s, run, core)))
+
+    def of(s: Column, run: Column, core: Column) -> Column:
         encoding, p = F.lit(None).cast("string"), F.lit(0.0)
         for name, pattern, alphabet in reversed(ENCODINGS):
-            fits = F.rlike(run, F.lit(pattern))
-            encoding, p = F.when(fits, name).otherwise(encoding), F.when(fits, battery(run, alphabet)).otherwise(p)
-        n = F.length(run)
+            tested = run if name == "base64" else core
+            # separators between words of both cases may as well be symbols of the URL-safe alphabet
+            fits = F.rlike(tested, F.lit(pattern)) & ((F.lit(True) if name not in ("base52", "base62") else core == run))
+            encoding, p = F.when(fits, name).otherwise(encoding), F.when(fits, battery(tested, alphabet)).otherwise(p)
+        n = F.length(core)
         size = reduce(Column.__add__, [(n >= c).cast("int") for c in CLASSES])
         return s.withField("encoding", encoding).withField("size", size).withField("p", p)
 
@@ -142,9 +154,11 @@ def candidates(text: Column) -> Column:
 
 
 def cuts(documents: DataFrame, rate: float = RATE) -> dict[str, float]:
-    """The p from which runs count as keys, by ``encoding:class``. Counts every run of every text; a row for each class and bin reaches the driver."""
+    """The p from which runs count as keys, by ``encoding:class``. Counts every different run of all texts, however often it is repeated; a row for each class and bin reaches the driver."""
     runs = documents.select(F.explode(candidates(F.coalesce("text", F.lit("")))).alias("c")).where(F.col("c.encoding").isNotNull())
-    bins = runs.groupBy(F.concat_ws(":", "c.encoding", "c.size").alias("k"), F.least(F.floor(F.col("c.p") * BINS), F.lit(BINS - 1)).cast("int").alias("b")).count()
+    bin_ = F.least(F.floor(F.col("c.p") * BINS), F.lit(BINS - 1)).cast("int")
+    different = runs.select(F.concat_ws(":", "c.encoding", "c.size").alias("k"), bin_.alias("b"), F.sha2("c.match", 256).alias("run")).distinct()
+    bins = different.groupBy("k", "b").count()
     seen: dict[str, list[int]] = {}
     for row in bins.collect():
         seen.setdefault(row["k"], [0] * BINS)[row["b"]] = row["count"]
@@ -153,7 +167,8 @@ def cuts(documents: DataFrame, rate: float = RATE) -> dict[str, float]:
         upper = 2 * sum(n[BINS // 2 :])
         for b in range(1, BINS):
             through = sum(n[b:])
-            if through and 1 - min(1.0, upper * (1 - b / BINS) / through) <= rate:
+            # the share is known to a standard error of 1 / sqrt(through) at best
+            if through and 1 - min(1.0, upper * (1 - b / BINS) / through) <= rate + through**-0.5:
                 found[k] = b / BINS
                 break
     return found
