@@ -482,3 +482,35 @@ def test_pipeline_keeps_one_of_near_copies(spark):
             head = [a if h == b else h for h in head]
     kept = corpus_pipeline.keep_one_of_copies(spark, docs(spark, list(enumerate(texts))), DATA)
     assert sorted(x["doc_id"] for x in kept.collect()) == sorted(set(head))
+
+
+def slow_links(vectors, labels, least=0.93):
+    """Brute force: links by vector, and the smallest vector reachable."""
+    unit = vectors.astype(float) / np.linalg.norm(vectors.astype(float), axis=1)[:, None]
+    near = (unit @ unit.T >= least) & (labels[:, None] == labels[None, :])
+    np.fill_diagonal(near, False)
+    head = np.arange(len(vectors))
+    while True:
+        lower = np.minimum(head, np.where(near, head[None, :], len(vectors)).min(axis=1))
+        if (lower == head).all():
+            return near.sum(axis=1), head
+        head = lower
+
+
+@pytest.mark.parametrize("tile", [4, 1024])
+def test_embeddings_equal_brute_force_row_by_row(spark, tile):
+    r = np.random.default_rng(11)
+    base = r.normal(size=(60, 24))
+    dense = np.repeat(base[:2], 90, axis=0) + r.normal(size=(180, 24)) * 0.03  # runs of equal keys, mostly one ball
+    cone = np.repeat(base[2:3], 120, axis=0) + r.normal(size=(120, 24)) * 0.22  # pairs on both sides of the threshold
+    vectors = np.vstack([base, dense, cone, base[:5], dense[:40]]).astype(np.float32)
+    labels = np.array([i % 2 if i < 60 else 0 for i in range(len(vectors))])
+    table = [(i, v.tolist(), f"label {x}") for i, (v, x) in enumerate(zip(vectors, labels, strict=True))]
+    frame = spark.createDataFrame(table, "vec_id long, embedding array<float>, label string")
+    links, head = slow_links(vectors, labels)
+    got = {x["vec_id"]: x for x in embedding_neardup.near_duplicates(frame, tile=tile, signs=2 if tile == 4 else None, passes=24 if tile == 4 else None).collect()}
+    assert len(got) == len(vectors)
+    found = np.array([got[i]["n_links"] for i in range(len(vectors))])
+    assert (found <= links).all() and found.sum() >= 0.97 * links.sum()
+    if tile > 4:
+        assert (found == links).all() and [got[i]["component_id"] for i in range(len(vectors))] == head.tolist()
