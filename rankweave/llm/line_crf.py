@@ -147,11 +147,9 @@ def best_labels(e: np.ndarray, links: np.ndarray, sizes: np.ndarray) -> np.ndarr
     return labels
 
 
-def fit(x: np.ndarray, y: np.ndarray, sizes: np.ndarray, weigh: np.ndarray | None = None, ridge: float = 1e-3, steps: int = 200, rate: float = 0.1) -> LineCrf:
-    """Maximum likelihood with a ridge, by Adam over the whole sample; y by line. weigh: of each text."""
+def fit(x: np.ndarray, y: np.ndarray, sizes: np.ndarray, ridge: float = 1e-3, steps: int = 200, rate: float = 0.1) -> LineCrf:
+    """Maximum likelihood with a ridge, by Adam over the whole sample; y by line."""
     weights, links = np.zeros(x.shape[1]), np.zeros((2, 2))
-    weigh = np.ones(len(sizes)) if weigh is None else weigh
-    by_line = np.repeat(weigh, sizes)
     first = np.zeros(len(x), bool)
     first[(np.cumsum(sizes) - sizes)[sizes > 0]] = True
     later = np.flatnonzero(~first)
@@ -163,7 +161,7 @@ def fit(x: np.ndarray, y: np.ndarray, sizes: np.ndarray, weigh: np.ndarray | Non
     for step in range(1, steps + 1):
         model = LineCrf(weights, links)
         p, pairs, _ = marginals(model.emissions(x), links, sizes)
-        g = np.concatenate([x.T @ (by_line * (p - y)) / n + ridge * weights, ((pairs - seen) / n + ridge * links).ravel()])
+        g = np.concatenate([x.T @ (p - y) / n + ridge * weights, ((pairs - seen) / n + ridge * links).ravel()])
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
         weights, links = weights - move[:-4], links - move[-4:].reshape(2, 2)

@@ -16,10 +16,10 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .line_crf import LineCrf, features, fit, lines_of, marginals
+from .line_crf import FEATURES, LineCrf, features, fit, lines_of, marginals
 
-#: Labelled rows that the model is fitted on, at most, and the longest text among them, in characters.
-SAMPLE_ROWS, SAMPLE_CHARS = 2_000, 20_000
+#: Labelled rows that the model is fitted on, at most, lines of a text among them, and lines that a stretch of a longer text has. Bounds of the fit only.
+SAMPLE_ROWS, SAMPLE_LINES, STRETCH = 2_000, 120, 20
 #: Score from which a document counts as good.
 CUT = 0.3
 #: Lines that a worker holds features of at a time, unless one text has more.
@@ -52,29 +52,58 @@ def _logit(p: np.ndarray) -> np.ndarray:
 
 
 def held_out(doc_id: Column) -> Column:
-    """Rows that training never sees."""
-    return F.crc32(doc_id.cast("string")) % 5 == 0
+    """Rows that training never sees; never null."""
+    return F.coalesce(F.crc32(doc_id.cast("string")) % 5 == 0, F.lit(False))
 
 
-def train(documents: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS) -> QualityModel:
-    """Fit on the ``rows`` labelled, not held-out ids that hash lowest; every line of a text takes the text's label.
+def sampled(text: bytes) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(features, lengths) of a text's lines, all features from the whole text. Of over SAMPLE_LINES lines come evenly spaced stretches, each a chain of its own."""
+    lines = lines_of(text)
+    if not lines:
+        return []
+    x, long = features(lines), np.array([len(v) for v in lines], np.float64)
+    if len(lines) <= SAMPLE_LINES:
+        return [(x, long)]
+    begins = np.linspace(0, len(lines) - STRETCH, SAMPLE_LINES // STRETCH).astype(int).tolist()
+    return [(x[a : a + STRETCH], long[a : a + STRETCH]) for a in begins]
 
-    Without usable rows, or with one class only, every text scores 0.5.
-    """
+
+def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """For mapInArrow over (doc_id, quality, text)."""
+    for batch in batches:
+        out = [(i, y, k, long.tolist(), x.ravel().tolist()) for i, y, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()), strict=True) for k, (x, long) in enumerate(sampled(t.as_py()))]
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.float64()), pa.list_(pa.float64()))
+        yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in out], k) for c, k in enumerate(kinds)], ["doc_id", "quality", "place", "long", "x"])
+
+
+def learn_from(documents: DataFrame, labels: DataFrame, rows: int) -> list:
+    """Stretches of the texts of up to ``rows`` labelled, not held-out ids that hash lowest, as (doc_id, quality, place, long, x). A repeated doc_id gives one text, the least, so the driver gets no more than the bound."""
     usable = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     chosen = usable.groupBy("doc_id").agg(F.min("quality").alias("quality"), F.max("quality").alias("other")).where("quality = other")
-    chosen = chosen.select("doc_id", "quality").orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    texts = documents.select("doc_id", "text").where(F.length("text").between(1, chars))
-    found = sorted(texts.join(F.broadcast(chosen), "doc_id").select("doc_id", "quality", "text").collect())
-    lines = [lines_of(r["text"].encode()) for r in found]
-    found, lines = [r for r, x in zip(found, lines, strict=True) if x], [x for x in lines if x]
-    y = np.array([r["quality"] for r in found], np.int64)
-    if len(set(y.tolist())) < 2:
-        return QualityModel(LineCrf(np.zeros(features([b"x"]).shape[1]), np.zeros((2, 2))), 1.0, 0.0)
-    sizes = np.array([len(x) for x in lines], np.int64)
-    crf = fit(np.vstack([features(x) for x in lines]), np.repeat(y, sizes), sizes, steps=120)
-    model = QualityModel(crf, 1.0, 0.0)
-    raw = _logit(model.scores([b"\n".join(x) for x in lines]))
+    chosen = chosen.select("doc_id", F.col("quality").cast("long").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    texts = documents.select("doc_id", "text").where("text IS NOT NULL").join(F.broadcast(chosen), "doc_id")
+    one = texts.groupBy("doc_id", "quality").agg(F.min("text").alias("text"))
+    return sorted(one.mapInArrow(_stretches, "doc_id long, quality long, place int, long array<double>, x array<double>").collect())
+
+
+def train(documents: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> QualityModel:
+    """Fit on ``rows`` labelled texts at most; every line of a text takes the text's label.
+
+    Without usable rows, or with one class only, every text scores 0.5.
+    """
+    found = learn_from(documents, labels, rows)
+    if len({r["quality"] for r in found}) < 2:
+        return QualityModel(LineCrf(np.zeros(FEATURES), np.zeros((2, 2))), 1.0, 0.0)
+    sizes = np.array([len(r["long"]) for r in found], np.int64)
+    x = np.concatenate([np.array(r["x"]) for r in found]).reshape(-1, FEATURES)
+    crf = fit(x, np.repeat(np.array([r["quality"] for r in found], np.int64), sizes), sizes, steps=120)
+    p, _, _ = marginals(crf.emissions(x), crf.links, sizes)
+    ids, of = np.unique([r["doc_id"] for r in found], return_inverse=True)
+    of = np.repeat(of.reshape(-1), sizes)
+    long = np.concatenate([np.array(r["long"]) for r in found])
+    raw = _logit(np.bincount(of, long * p, len(ids)) / np.bincount(of, long, len(ids)))
+    y = np.zeros(len(ids))
+    y[of] = np.repeat([r["quality"] for r in found], sizes)
     slope, offset = 1.0, 0.0
     for _ in range(50):  # Newton's method, with a ridge that keeps separable samples finite
         p = 1 / (1 + np.exp(-(slope * raw + offset)))

@@ -2,8 +2,8 @@
 
 Counts of the whole text decide the base rule. The verdict comes from Viterbi decoding of a linear-chain
 conditional random field that marks every line content or boilerplate: a document stays if content makes up at least
-``CONTENT_SHARE`` of its lines' bytes. The field is fitted on a sample of lines that plain seed rules can name; its links
-and neighbour features settle the rest.
+``CONTENT_SHARE`` of its lines' bytes. The field is fitted on lines of labelled texts, each taking its text's label, so that what it learns comes from the
+labels and not from a rule over its own features; where there are no labels, seed rules name lines instead.
 """
 
 from __future__ import annotations
@@ -15,8 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .line_crf import OWN, SYMBOLS, LineCrf, best_labels, features, fit, lines_of
-from .quality_classifier import BLOCK_LINES, SAMPLE_CHARS
+from .line_crf import FEATURES, OWN, SYMBOLS, LineCrf, best_labels, features, fit, lines_of
+from .quality_classifier import BLOCK_LINES, learn_from
 
 #: Texts that the field is fitted on, at most.
 SAMPLE_ROWS = 800
@@ -72,17 +72,18 @@ def seeds(x: np.ndarray) -> np.ndarray:
     return (~bad).astype(np.int64)
 
 
-def train_field(documents: DataFrame, rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS) -> LineCrf:
-    """Fit on the texts of up to ``rows`` ids that hash lowest; an empty table gives a field that calls everything content."""
-    chosen = documents.where(F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    texts = documents.select("doc_id", "text").where(F.length("text").between(1, chars))
-    found = sorted(texts.join(F.broadcast(chosen), "doc_id").collect())
-    lines = [x for x in (lines_of(r["text"].encode()) for r in found) if x]
-    x = np.vstack([features([b"x"])[:0], *map(features, lines)])
-    y = seeds(x)
-    sizes = np.array([len(v) for v in lines], np.int64)
+def train_field(documents: DataFrame, labels: DataFrame | None = None, rows: int = SAMPLE_ROWS) -> LineCrf:
+    """Fit on stretches of up to ``rows`` texts, of labelled ids if there are labels of both kinds, else of the ids that hash lowest with ``seeds``. An empty table gives a field that calls everything content."""
+    found = learn_from(documents, labels, rows) if labels is not None else []
+    if len({r["quality"] for r in found}) < 2:
+        chosen = documents.where(F.col("doc_id").isNotNull()).select("doc_id", F.lit(1).alias("quality")).groupBy("doc_id").agg(F.max("quality").alias("quality"))
+        found = learn_from(documents, chosen, rows)
+    x = np.concatenate([np.zeros(0), *(np.array(r["x"]) for r in found)]).reshape(-1, FEATURES)
+    sizes = np.array([len(r["long"]) for r in found], np.int64)
+    y = np.repeat(np.array([r["quality"] for r in found], np.int64), sizes)
+    y = y if len(set(y.tolist())) == 2 else seeds(x)
     if len(set(y.tolist())) < 2:
-        return LineCrf(np.eye(1, x.shape[1], x.shape[1] - 1)[0], np.zeros((2, 2)))
+        return LineCrf(np.eye(1, FEATURES, FEATURES - 1)[0], np.zeros((2, 2)))
     return fit(x, y, sizes, steps=120)
 
 

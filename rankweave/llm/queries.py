@@ -36,7 +36,7 @@ def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     documents = table(spark, sf_dir, "documents")
-    return apply_rules(documents, train_field(documents))
+    return apply_rules(documents, train_field(documents, table(spark, sf_dir, "labels")))
 
 
 def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
