@@ -136,10 +136,14 @@ WIDTH, OVER, UNDER = 5, 4, 5
 #: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
 #: 18 pieces of six lanes one is with 0.95 (0.99 at 0.85, 0.9999 at 0.9).
 LANES = 6
-#: Bits of half a lane, and share of all bits, in which candidates may differ: over two deviations more than the mean at similarity 0.8.
-LANE_BITS, BIT_SHARE = 10, 0.195
-#: Leading bits of the next lane that the first round's groups also share, so that chance neighbours hardly get in between copies.
-ASIDE = 8
+#: Bits of a lane, and share of all bits, in which candidates may differ: one and a half and two deviations more than the mean at similarity 0.8.
+LANE_BITS, BIT_SHARE = 14, 0.19
+#: Rounds against the heads of groups, and bits of the next lane that a group also shares, others in every round, so that chance neighbours hardly get in between copies. They decide the cost, not what is found.
+ROUNDS, ASIDE = 3, 8
+#: Sets that speak for those at an anchor, at most, for every 2^17 sets.
+SPOKEN = 4
+#: Bytes of shingle sets that a worker remembers.
+KNOWN_BYTES = 32 << 20
 
 
 def _distance(a: str, b: str, lanes: int) -> Column:
@@ -170,8 +174,8 @@ def _numbered(k: int, mask: int) -> Callable[[Column], Column]:
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """For mapInArrow over (a, b, text_a, text_b): the pairs whose sets are similar enough."""
     for batch in batches:
-        known: dict[int, np.ndarray] = {}
-        keep = []
+        known: dict[tuple, np.ndarray] = {}
+        keep, held = [], 0
         for row in zip(*(batch.column(i) for i in range(4)), strict=True):
             a, b = row[0].as_py(), row[1].as_py()
             sets = []
@@ -179,7 +183,10 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 raw = text.as_py().encode()
                 at = (key, len(raw), hash(raw))
                 if at not in known:
+                    if held > KNOWN_BYTES:
+                        known, held = {}, 0
                     known[at] = shingles(raw, WIDTH)
+                    held += known[at].nbytes + 200
                 sets.append(known[at])
             both = len(np.intersect1d(*sets, assume_unique=True))
             keep.append((OVER + UNDER) * both >= OVER * (len(sets[0]) + len(sets[1])))
@@ -189,17 +196,19 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _alike(documents: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs (a, b) of doc_ids whose texts' whole sets are similar enough. Texts that are in no pair aren't shuffled."""
     pairs = settled(pairs)
-    ids = settled(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     texts = documents.select("doc_id", "text").where("text IS NOT NULL").join(few(ids, ids.count()), "doc_id", "left_semi")
     both = pairs.join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b").select("a", "b", "text_a", "text_b")
     return settled(dealt(both).mapInArrow(_verify, "a long, b long"))
 
 
-def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES) -> DataFrame:
+def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES, exhaustive: bool = False) -> DataFrame:
     """(doc_id, component_id) for every doc_id that isn't the smallest one reached by links; documents link if their five-word shingles are alike to 0.8 or more.
 
-    Equal sets are one from the start. A first round compares every set with the smallest doc_id at its homes and verifies one link each, which
-    joins dense groups; the second round compares replicas with homes as ``links`` does, but only across what isn't joined yet.
+    Equal sets are one from the start. A few rounds compare every set with the smallest doc_id at each of its homes, which
+    joins dense groups at a cost in proportion to their size; the last one compares replicas with homes as ``links`` does, but only across what isn't joined yet, and
+    at each anchor with a few sets that speak for those alike. So a set of a dense cloud of almost-copies is compared with some hundreds of it, not with all;
+    ``exhaustive`` compares with all, in the square of such a cloud.
     Null and word-free texts are alike among themselves. Rows without doc_id link nothing.
     """
     every = documents.select("doc_id", "text").where("doc_id IS NOT NULL")
@@ -210,42 +219,51 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     most = int(BIT_SHARE * 64 * lanes)
 
     def placed(df: DataFrame, copies: bool, *keep: str) -> DataFrame:
-        """A row for each place: its number and anchor as one key, and of the lane beside it, of which the piece tells nothing, 32 bits with the set's size, and ASIDE others."""
+        """A row for each place: its number and anchor as one key, and the lane beside it, of which the piece tells nothing, and bits of yet another."""
         entries = []
         for k, (lane, mask, beside) in enumerate(spots):
             home, near = _anchors(F.col("fps")[lane], mask)
             keys = F.transform(near if copies else F.array(home), _numbered(k, mask))
-            other = F.col("fps")[beside]
-            tag = F.shiftleft(F.col("n").cast("long"), 32).bitwiseOR(other.bitwiseAND(F.lit(0xFFFFFFFF)))
-            entries.append(F.arrays_zip(keys.alias("key"), F.array_repeat(tag, F.size(keys)).alias("tag"), F.array_repeat(F.shiftrightunsigned(other, 64 - ASIDE), F.size(keys)).alias("aside")))
-        return df.select(*keep, F.explode(F.concat(*entries)).alias("x")).select(*keep, "x.*")
-
-    def close(a: str, b: str) -> Column:
-        n, m = F.shiftright(a, 32), F.shiftright(b, 32)
-        return (F.bit_count(F.col(a).bitwiseXOR(F.col(b)).bitwiseAND(F.lit(0xFFFFFFFF))) <= LANE_BITS) & (UNDER * F.least(n, m) >= OVER * F.greatest(n, m))
-
-    at_home = placed(dealt(classes.where("n > 0")), False, "id")
-    heads = at_home.groupBy("key", "aside").agg(F.min(F.struct("id", "tag")).alias("h"), F.count("*").alias("m")).where("m > 1")
-    met = at_home.join(heads.select("key", "aside", F.col("h.id").alias("a"), F.col("h.tag").alias("other")), ["key", "aside"]).where((F.col("a") < F.col("id")) & close("tag", "other"))
-    nearest = met.groupBy("id").agg(F.min(F.struct(F.bit_count(F.col("tag").bitwiseXOR(F.col("other")).bitwiseAND(F.lit(0xFFFFFFFF))).alias("d"), "a")).alias("s"))
-    first = _alike(documents, nearest.select("s.a", F.col("id").alias("b")))
-    reached = components(first)
-    grouped = classes.where("n > 0").join(reached, F.col("id") == F.col("node"), "left").select("id", F.coalesce("component", "id").alias("c"), "n", "fps")
-    grouped = dealt(settled(grouped))
-    left = placed(grouped, False, "id", "c").drop("aside")
-    right = placed(grouped, True, "id", "c").select("key", *(F.col(x).alias(f"{x}2") for x in ("id", "c", "tag")))
-    apart = (F.col("id") < F.col("id2")) & (F.col("c") != F.col("c2")) & close("tag", "tag2")
-    pairs = settled(left.join(right, "key").where(apart).select(F.col("id").alias("a"), F.col("id2").alias("b")).distinct())
+            entry = F.struct(F.col("fps")[beside].alias("tag"), F.shiftrightunsigned(F.col("fps")[(beside + 1) % lanes], 64 - ASIDE * ROUNDS).alias("aside"))
+            entries.append(F.arrays_zip(keys.alias("key"), F.array_repeat(entry, F.size(keys)).alias("e")))
+        return df.select(*keep, F.explode(F.concat(*entries)).alias("x")).select(*keep, "x.key", "x.e.*")
+
+    close = (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS) & (UNDER * F.least("n", "n2") >= OVER * F.greatest("n", "n2"))
+
+    sets, found = classes.where("n > 0"), None
+    grouped = dealt(sets.select("id", F.col("id").alias("c"), F.lit(1).cast("long").alias("members"), "n", "fps"))
+    for turn in range(ROUNDS):
+        at_home = placed(grouped, False, "id", "c", "n").withColumn("aside", F.shiftrightunsigned("aside", ASIDE * turn).bitwiseAND(F.lit((1 << ASIDE) - 1)))
+        heads = at_home.groupBy("key", "aside").agg(F.min(F.struct("id", "c", "n", "tag")).alias("h"), F.count("*").alias("m")).where("m > 1")
+        met = at_home.join(heads.select("key", "aside", F.col("h.id").alias("a"), *(F.col(f"h.{x}").alias(f"{x}2") for x in ("c", "n", "tag"))), ["key", "aside"])
+        met = met.where((F.col("a") < F.col("id")) & (F.col("c") != F.col("c2")) & close).select("a", F.col("id").alias("b")).distinct()
+        more = _alike(documents, met)
+        found = more if found is None else found.unionByName(more)
+        known = sets.join(components(found), F.col("id") == F.col("node"), "left").select("id", F.coalesce("component", "id").alias("c"), "n", "fps")
+        several = known.groupBy("c").agg(F.count("*").alias("members")).where("members > 1")
+        grouped = dealt(settled(known.join(several, "c", "left").select("id", "c", F.coalesce("members", F.lit(1).cast("long")).alias("members"), "n", "fps")))
+        if more.isEmpty():
+            break
+    held = ["id", "c", "members", "n", "tag"]
+    at_home = placed(grouped, False, "id", "c", "members", "n")
+    if exhaustive:
+        left = at_home.select("key", *held)
+    else:
+        cells = SPOKEN << max(0, (sets.count() >> 17).bit_length())  # chance neighbours have cells of their own however many sets there are
+        left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
+    right = placed(grouped, True, "id", "c", "members", "n").select("key", *(F.col(x).alias(f"{x}2") for x in held))
+    apart = (F.col("c") != F.col("c2")) & close & (F.col("members2") <= F.col("members"))  # the smaller component asks
+    pairs = settled(left.join(right, "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
     near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
     second = _alike(documents, near)
-    return components(first.unionByName(second).unionByName(same)).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
+    return components(found.unionByName(second).unionByName(same)).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
 
 
-def keep_one_of_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES) -> DataFrame:
+def keep_one_of_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: int = LANES, exhaustive: bool = False) -> DataFrame:
     """The rows whose doc_id is the smallest of its near copies, each (doc_id, text) once, and rows without doc_id; all their columns.
 
     Ids that go are sent to every task if few enough, so that texts aren't shuffled; else by a join.
     """
-    gone = settled(near_copies(documents, code, lanes).select("doc_id"))
+    gone = settled(near_copies(documents, code, lanes, exhaustive).select("doc_id"))
     return once(documents.join(few(gone, gone.count()), "doc_id", "left_anti"))
