@@ -188,7 +188,7 @@ def near_duplicates(embeddings: DataFrame, least: float = LEAST, passes: int | N
     crowded = not ranked.where("a >= 0").isEmpty()
     balls = _balls(distinct, ranked, least) if crowded else None
     ranked = _visiting(ranked, balls) if crowded else ranked.withColumns({"visits": F.lit(False), "chunks": F.lit(1)})
-    placed = distinct.join(ranked.groupBy("node").agg(F.array_sort(F.collect_list(F.struct("pass", "tile", "a", "b", "key", "visits", "chunks"))).alias("passes")), "node")
+    placed = distinct.join(ranked.groupBy("node").agg(F.array_sort(F.collect_list(F.struct("pass", "tile", "a", "b", "key", "visits", "chunks"))).alias("passes")).hint("merge"), "node")
     placed = placed.join(balls, "node", "left") if crowded else placed.withColumn("ball", F.lit(None).cast("long"))
     placed = placed.select("node", "copies", "label", "vector", F.size("vector").alias("width"), "passes", F.coalesce("ball", F.lit(-1).cast("long")).alias("ball"))
     per = placed.withColumn("p", F.explode("passes"))

@@ -104,7 +104,8 @@ def links(prints: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
     # anchors also bring together values up to three bits apart, which the pair's first close piece leaves to itself
     first = reduce(Column.__and__, [F.when(F.col("k") == k, within(m) <= 1).otherwise((F.col("k") < k) | (within(m) > 1)) for k, m in enumerate(masks)])
     met = (F.col("k") == F.col("other_k")) & (F.col("anchor") == F.col("other_anchor"))
-    return left.join(right, met & (F.col("fp") < F.col("other_fp")) & (F.bit_count(differ) <= code.threshold) & first).select(F.col("id").alias("a"), F.col("other").alias("b"))
+    # the planner's guess at the size of exploded rows is far too low, and it would broadcast them
+    return left.join(right.hint("merge"), met & (F.col("fp") < F.col("other_fp")) & (F.bit_count(differ) <= code.threshold) & first).select(F.col("id").alias("a"), F.col("other").alias("b"))
 
 
 def near_duplicates(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame:
@@ -134,12 +135,12 @@ def keep_one(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame
 #: Words of a shingle, and the least Jaccard similarity as a fraction so that no rounding decides.
 WIDTH, OVER, UNDER = 5, 4, 5
 #: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
-#: 18 pieces of six lanes one is with 0.95 (0.99 at 0.85, 0.9999 at 0.9).
-LANES = 6
+#: 15 pieces of five lanes one is with 0.92 (0.98 at 0.85, 0.998 at 0.9).
+LANES = 5
 #: Bits of a lane, and share of all bits, in which candidates may differ: one and a half and two deviations more than the mean at similarity 0.8.
 LANE_BITS, BIT_SHARE = 14, 0.19
 #: Rounds against the heads of groups, and bits of the next lane that a group also shares, others in every round, so that chance neighbours hardly get in between copies. They decide the cost, not what is found.
-ROUNDS, ASIDE = 3, 8
+ROUNDS, ASIDE = 2, 8
 #: Sets that speak for those at an anchor, at most, for every 2^17 sets.
 SPOKEN = 4
 #: Bytes of shingle sets that a worker remembers.
@@ -235,7 +236,7 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     for turn in range(ROUNDS):
         at_home = placed(grouped, False, "id", "c", "n").withColumn("aside", F.shiftrightunsigned("aside", ASIDE * turn).bitwiseAND(F.lit((1 << ASIDE) - 1)))
         heads = at_home.groupBy("key", "aside").agg(F.min(F.struct("id", "c", "n", "tag")).alias("h"), F.count("*").alias("m")).where("m > 1")
-        met = at_home.join(heads.select("key", "aside", F.col("h.id").alias("a"), *(F.col(f"h.{x}").alias(f"{x}2") for x in ("c", "n", "tag"))), ["key", "aside"])
+        met = at_home.join(heads.select("key", "aside", F.col("h.id").alias("a"), *(F.col(f"h.{x}").alias(f"{x}2") for x in ("c", "n", "tag"))).hint("merge"), ["key", "aside"])
         met = met.where((F.col("a") < F.col("id")) & (F.col("c") != F.col("c2")) & close).select("a", F.col("id").alias("b")).distinct()
         more = _alike(documents, met)
         found = more if found is None else found.unionByName(more)
@@ -253,7 +254,7 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
         left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
     right = placed(grouped, True, "id", "c", "members", "n").select("key", *(F.col(x).alias(f"{x}2") for x in held))
     apart = (F.col("c") != F.col("c2")) & close & (F.col("members2") <= F.col("members"))  # the smaller component asks
-    pairs = settled(left.join(right, "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
+    pairs = settled(left.join(right.hint("merge"), "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
     near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
     second = _alike(documents, near)
