@@ -151,25 +151,16 @@ def _distance(a: str, b: str, lanes: int) -> Column:
     return reduce(Column.__add__, [F.bit_count(F.col(a)[i].bitwiseXOR(F.col(b)[i])) for i in range(lanes)])
 
 
-def _numbered(k: int, mask: int) -> Callable[[Column], Column]:
-    """An anchor of the k-th place as a number: the bits under the mask side by side, below k."""
-    runs, at = [], 0
-    while mask >> at:
-        if mask >> at & 1:
-            width = (~(mask >> at) & ((mask >> at) + 1)).bit_length() - 1
-            runs.append((at, width))
-            at += width
-        else:
-            at += 1
-
-    def number(anchor: Column) -> Column:
-        parts, low = [F.lit(k << 40)], 0
-        for start, width in runs:
-            parts.append(F.shiftleft(F.shiftrightunsigned(anchor, start).bitwiseAND(F.lit((1 << width) - 1).cast("long")), low))
-            low += width
-        return reduce(Column.bitwiseOR, parts)
-
-    return number
+def _packed(fp: Column, mask: int) -> Column:
+    """The bits under a mask side by side."""
+    at = _positions(mask)
+    starts = [p for i, p in enumerate(at) if i == 0 or at[i - 1] != p - 1]
+    parts, low = [], 0
+    for start in starts:
+        width = next(i for i in range(65) if not mask >> (start + i) & 1)
+        parts.append(F.shiftleft(F.shiftrightunsigned(fp, start).bitwiseAND(_long((1 << width) - 1)), low))
+        low += width
+    return reduce(Column.bitwiseOR, parts)
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -216,18 +207,18 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     prints = settled(every.mapInArrow(long_fingerprints(WIDTH, lanes), "doc_id long, h1 long, h2 long, n int, fps array<long>"))
     classes = settled(prints.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "fps")).alias("s")).select("h1", "h2", F.col("s.doc_id").alias("id"), "s.n", "s.fps"))
     same = prints.select("doc_id", "h1", "h2").join(classes.select("h1", "h2", "id"), ["h1", "h2"]).where("doc_id <> id").select(F.col("id").alias("a"), F.col("doc_id").alias("b"))
-    spots = [(lane, mask, (lane + 1) % lanes) for lane in range(lanes) for mask in code.masks()]
-    most = int(BIT_SHARE * 64 * lanes)
+    masks, most = code.masks(), int(BIT_SHARE * 64 * lanes)
+    pieces = [_packed(F.col("fps")[lane], mask) for lane in range(lanes) for mask in masks]
+    whole = (1 << max(mask.bit_count() for mask in masks)) - 1  # a shorter piece has zeros on top
 
     def placed(df: DataFrame, copies: bool, *keep: str) -> DataFrame:
-        """A row for each place: its number and anchor as one key, and the lane beside it, of which the piece tells nothing, and bits of yet another."""
-        entries = []
-        for k, (lane, mask, beside) in enumerate(spots):
-            home, near = _anchors(F.col("fps")[lane], mask)
-            keys = F.transform(near if copies else F.array(home), _numbered(k, mask))
-            entry = F.struct(F.col("fps")[beside].alias("tag"), F.shiftrightunsigned(F.col("fps")[(beside + 1) % lanes], 64 - ASIDE * ROUNDS).alias("aside"))
-            entries.append(F.arrays_zip(keys.alias("key"), F.array_repeat(entry, F.size(keys)).alias("e")))
-        return df.select(*keep, F.explode(F.concat(*entries)).alias("x")).select(*keep, "x.key", "x.e.*")
+        """A row for each place: its number and anchor as one key, the lane beside it, of which the piece tells nothing, and bits of yet another."""
+        rows = df.select(*keep, "fps", F.posexplode(F.array(*pieces)).alias("k", "piece"))
+        home, near = _anchors(F.col("piece"), whole)
+        beside = lambda far: F.element_at("fps", ((F.floor(F.col("k") / len(masks)) + far) % lanes + 1).cast("int"))
+        aside = F.shiftrightunsigned(beside(2), 64 - ASIDE * ROUNDS).alias("aside")
+        rows = rows.select(*keep, "k", F.explode(near).alias("anchor") if copies else home.alias("anchor"), beside(1).alias("tag"), aside)
+        return rows.select(*keep, F.shiftleft(F.col("k").cast("long"), 40).bitwiseOR(F.col("anchor")).alias("key"), "tag", "aside")
 
     close = (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS) & (UNDER * F.least("n", "n2") >= OVER * F.greatest("n", "n2"))
 
