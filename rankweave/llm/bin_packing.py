@@ -27,7 +27,7 @@ from .common import settled
 CAPACITY = 2048
 END = bytes(4)
 #: Words that a worker remembers ids of.
-MEMO = 1_500_000
+MEMO = 800_000
 #: Words given to the tokenizer at once.
 JOINED = 500
 #: Words that end in an ASCII letter and then marks: both halves are tokenised alone, as such a letter ends a run of the tokenizer.
@@ -121,7 +121,7 @@ class WordIds:
 _WORDS: dict[str, WordIds] = {}
 
 
-def tokenised(path: str, capacity: int = CAPACITY, hold: int = 1 << 24):
+def tokenised(path: str, capacity: int = CAPACITY, hold: int = 1 << 23):
     """For mapInArrow over (doc_id, text): PIECES. hold: bytes of text worked on together, unless one text has more."""
 
     def rows(own: WordIds, ids: list, texts: pa.Array, nth: Counter, task: int) -> Iterator[pa.RecordBatch]:
