@@ -9,15 +9,31 @@ from typing import Protocol
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .ranking import summed
+
 #: Bytes of looked-up ids up to which they are broadcast; a join by shuffle takes more.
 BROADCAST_BYTES = 64 << 20
 
 
+#: Depth up to which a prefix meets in one task.
+DEEP = 100_000
+
+
 def small(df: DataFrame, rows: int, width: int = 16) -> DataFrame:
     """With a broadcast hint if ``rows`` rows, which the caller has counted, are few enough."""
     return F.broadcast(df) if rows * width <= BROADCAST_BYTES else df
 
 
+@dataclass(frozen=True)
+class Access:
+    """What a source allows and what an access to it costs, for the planner."""
+
+    sorted: bool = True
+    random: bool = True
+    per_sorted: float = 1.0
+    per_random: float = 1.0
+
+
 class GradedSource(Protocol):
     """A list of graded objects behind its two ways in."""
 
@@ -32,7 +48,7 @@ class GradedSource(Protocol):
 
 @dataclass(frozen=True)
 class TableSource:
-    """A list that is a column of a table: a prefix is one scan that keeps the best rows of each task, without a full sort."""
+    """A list that is a column of a table: a prefix is one scan that keeps the best rows of each task, without a full sort; one deeper than DEEP is a sort by range, so that no task holds it whole."""
 
     wide: DataFrame
     grade: str
@@ -49,6 +65,11 @@ class TableSource:
         return self.prefix(1).first()["grade"]
 
     def prefix(self, depth: int) -> DataFrame:
+        if depth > DEEP:
+            tie = self.tie if self.tie is not None else F.col("obj_id")
+            own = self.wide.select(F.lit(1).alias("list_id"), "obj_id", (F.col(self.grade) if self.descending else 1 - F.col(self.grade)).alias("grade"), F.col(self.grade).alias("_raw"), tie.alias("_tie"))
+            raw = F.desc("_raw") if self.descending else F.asc("_raw")
+            return summed(own, ["list_id"], [raw, F.col("_tie"), F.col("obj_id")], F.lit(1), "rank").where(F.col("rank") <= depth).select("rank", "obj_id", "grade")
         best = self.wide.orderBy(*self._order()).limit(depth)
         grade = F.col(self.grade) if self.descending else 1 - F.col(self.grade)
         return best.select(F.row_number().over(Window.orderBy(*self._order())).cast("long").alias("rank"), "obj_id", grade.alias("grade"))

@@ -18,15 +18,33 @@ from pyspark.storagelevel import StorageLevel
 
 from ..functions.scoring import MIN, Scoring
 from ..model import Ledger, ScoringDb, TopK
-from .access import GradedSource, TableSource, small
+from .access import DEEP, GradedSource, TableSource, small
+from .ranking import summed
 
 
 def best(scored: DataFrame, k: int) -> DataFrame:
-    """(obj_id, grade, pos) of the k best (obj_id, grade); only k rows meet in one task."""
+    """(obj_id, grade, pos) of the k best (obj_id, grade); only k rows meet in one task, and beyond DEEP not even those."""
+    if k > DEEP:
+        ranked = summed(scored.select(F.lit(1).alias("list_id"), "obj_id", "grade"), ["list_id"], [F.desc("grade"), F.col("obj_id")], F.lit(1), "pos")
+        return ranked.where(F.col("pos") <= k).select("obj_id", "grade", F.col("pos").cast("int").alias("pos"))
     top = scored.select("obj_id", "grade").orderBy(F.desc("grade"), "obj_id").limit(k)
     return top.withColumn("pos", F.row_number().over(Window.orderBy(F.desc("grade"), "obj_id")))
 
 
+#: Rows of an answer that the driver may hold.
+HELD = 10_000
+
+
+def held(answer: DataFrame, k: int, *kept: DataFrame) -> DataFrame:
+    """The answer, on its own if it is short, so that what it was made from can go."""
+    if k > HELD:
+        return answer
+    answer = answer.sparkSession.createDataFrame(answer.collect(), answer.schema)
+    for df in kept:
+        df.unpersist()
+    return answer
+
+
 def sources(db: ScoringDb, tie: Column | None = None) -> list[TableSource]:
     return [TableSource(db.wide, g, True, tie) for g in db.grades]
 
@@ -161,7 +179,7 @@ def match_depth(lists: Sequence[GradedSource], t: Scoring, k: int, *, trim: str
     if returned is not None:
         scored, wanted = scored.join(returned.select("obj_id"), "obj_id", "left_anti"), k - returned.count()
     algo = "match_depth" + {"none": "", "per_list": "_trim", "round_robin": "_round_robin"}[trim] + (f"_batch{batch}" if batch > 1 else "")
-    return TopK(best(scored, wanted), Ledger(algo, n, len(lists), k, reach.t, row["seen"], row["matches"], row["seen"], reach.sorted_cost, row["lookups"], reach.rounds, reach.fetched))
+    return TopK(held(best(scored, wanted), k, reach.shown), Ledger(algo, n, len(lists), k, reach.t, row["seen"], row["matches"], row["seen"], reach.sorted_cost, row["lookups"], reach.rounds, reach.fetched))
 
 
 def pivot_list(lists: Sequence[GradedSource], k: int, *, reuse_known: bool = True, n: int | None = None) -> TopK:
@@ -184,7 +202,7 @@ def pivot_list(lists: Sequence[GradedSource], k: int, *, reuse_known: bool = Tru
     rows = _completed(reach.shown.where(chosen), lists, counted["n"])
     lookups = counted["lookups"] if reuse_known else (m - 1) * counted["n"]
     ledger = Ledger("pivot_list", n, m, k, reach.t, row["seen"], row["matches"], counted["n"], reach.sorted_cost, lookups, reach.rounds, reach.fetched)
-    return TopK(best(rows.select("obj_id", MIN.column(grades).alias("grade")), k), ledger)
+    return TopK(held(best(rows.select("obj_id", MIN.column(grades).alias("grade")), k), k, reach.shown), ledger)
 
 
 def union_of_tops(lists: Sequence[GradedSource], k: int, n: int | None = None) -> TopK:
@@ -245,8 +263,12 @@ def one_sided(driver: GradedSource, probed: GradedSource, k: int = 1, *, stop: s
             ends = pairs.where("g1 >= g2").select(F.col("rank").alias("end"))
         elif stop == "frontier":
             marks = pairs.select("rank", F.col("g2").alias("v"), F.lit(1).alias("own")).unionByName(pairs.select("rank", F.col("grade").alias("v"), F.lit(0).alias("own")))
-            above = F.sum("own").over(Window.orderBy(F.desc("v"), "own").rowsBetween(Window.unboundedPreceding, Window.currentRow))
-            ends = marks.withColumn("above", above).where("own = 0").select(F.greatest(F.col("rank"), F.col("above") + 1).alias("end")).where(F.col("end") <= depth)
+            order = [F.desc("v"), F.col("own")]
+            if depth > DEEP:
+                counted = summed(marks.withColumn("list_id", F.lit(1)), ["list_id"], order, F.col("own"), "above")
+            else:
+                counted = marks.withColumn("above", F.sum("own").over(Window.orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+            ends = counted.where("own = 0").select(F.greatest(F.col("rank"), F.col("above") + 1).alias("end")).where(F.col("end") <= depth)
         else:
             raise ValueError("stop is count or frontier")
         row = ends.orderBy("end").limit(k).agg(F.count("*").alias("n"), F.max("end").alias("end")).first()
@@ -255,7 +277,7 @@ def one_sided(driver: GradedSource, probed: GradedSource, k: int = 1, *, stop: s
         pairs.unpersist()
         depth = min(n, 2 * depth)
     s = row["end"] if row["n"] >= k else n
-    return TopK(best(pairs.where(F.col("rank") <= s), k), Ledger(f"one_sided_{stop}", n, 2, k, s, s, row["n"], s, s, s, rounds, depth))
+    return TopK(held(best(pairs.where(F.col("rank") <= s), k), k, pairs), Ledger(f"one_sided_{stop}", n, 2, k, s, s, row["n"], s, s, s, rounds, depth))
 
 
 def choose_driver(a: TableSource, b: TableSource) -> tuple[TableSource, TableSource]:

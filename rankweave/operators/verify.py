@@ -41,6 +41,32 @@ def outside_union(db: ScoringDb, t: Scoring, depth: int, lists) -> int:
     return 0 if level is None else scored.join(union, "obj_id", "left_anti").where(F.col("q") > level).count()
 
 
+def union_claim(db: ScoringDb, t: Scoring, depth: int, lists) -> tuple[int, int, int]:
+    """(objects that all prefixes show, objects better than the worst of these, those of them that no prefix shows). The last is 0 for monotone scoring; fails if nothing is shared, as then nothing is claimed."""
+    shown = [s.prefix(depth).select("obj_id") for s in lists]
+    common, union = reduce(DataFrame.intersect, shown), reduce(DataFrame.union, shown).distinct()
+    scored = db.wide.select("obj_id", t.column([F.col(g) for g in db.grades]).alias("q"))
+    inside = scored.join(common, "obj_id", "left_semi").agg(F.count("*").alias("n"), F.min("q").alias("level")).first()
+    if not inside["n"]:
+        raise ValueError("the prefixes share nothing")
+    better = scored.where(F.col("q") > inside["level"])
+    return inside["n"], better.count(), better.join(union, "obj_id", "left_anti").count()
+
+
+def pivot_claim(db: ScoringDb, depth: int, lists) -> tuple[int, int, int]:
+    """The same for min and the part of one prefix that the pivot leaves: what the list in which the worst shared object has its grade shows at that grade or better."""
+    grades = [F.col(g) for g in db.grades]
+    scored = db.wide.select("obj_id", *grades, F.least(*grades).alias("q"))
+    common = scored.join(reduce(DataFrame.intersect, [s.prefix(depth).select("obj_id") for s in lists]), "obj_id", "left_semi")
+    worst = common.orderBy("q", "obj_id").first()
+    if worst is None:
+        raise ValueError("the prefixes share nothing")
+    side = next(i for i, g in enumerate(db.grades) if worst[g] == worst["q"])
+    left = lists[side].prefix(depth).where(F.col("grade") >= worst["q"]).select("obj_id")
+    better = scored.where(F.col("q") > worst["q"])
+    return common.count(), better.count(), better.join(left, "obj_id", "left_anti").count()
+
+
 def grid(spark: SparkSession, m: int, steps: int, prefix: str = "x") -> DataFrame:
     """All vectors of m grades in steps of 1 / steps."""
     axis = [spark.range(steps + 1).select((F.col("id") / steps).alias(f"{prefix}{i}")) for i in range(m)]

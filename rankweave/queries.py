@@ -5,6 +5,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import reduce
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -13,7 +15,7 @@ from .functions.atoms import crisp, near, negated, scaled, term_density
 from .model import GradedSet, ScoringDb
 from .operators import topk, verify
 from .operators.access import SortedCursor, StoredSource
-from .operators.ranking import by_hash, rank_lists, tie_report
+from .operators.ranking import by_hash, rank_lists, shared_path, tie_report
 from .plans import bounds, planner
 from .plans import query as Qy
 from .sources.layout import write_layout
@@ -305,7 +307,8 @@ def _contained(spark: SparkSession, d: str) -> DataFrame:
     found = {}
     for w in (W1, W3, W5):
         db = w.db(spark, d)
-        found[w.name] = verify.outside_union(db, S.MIN, 150, topk.sources(db))
+        lists = topk.sources(db)
+        found[w.name] = verify.union_claim(db, S.MIN, topk.match_depth(lists, S.MIN, K).ledger.t, lists)[2]
         found[f"{w.name}_topk"] = int(not verify.is_topk(topk.match_depth(topk.sources(db), S.MEAN, K).answer, db, S.MEAN, K, 1e-12))
         found[f"{w.name}_pivot"] = int(not verify.is_topk(topk.pivot_list(topk.sources(db), K).answer, db, S.MIN, K))
         found[f"{w.name}_closed"] = int(not verify.upward_closed(topk.sources(db)[0].prefix(40), db.wide.select("obj_id", F.col("g1").alias("grade"))))
@@ -396,7 +399,7 @@ def _terms(spark: SparkSession, d: str) -> DataFrame:
     return docs.select("doc_id", term_density("t", F.col("text"), ["license", "the"]).grade.alias("grade")).orderBy(F.desc("grade"), "doc_id").limit(K).select(e6("grade"))
 
 
-add("w12_term_density", _terms)
+add("w12_term_density", _terms, f"SELECT {E6.format('n / (n + 1)')} AS grade_e6 FROM (SELECT doc_id, CAST(len(regexp_extract_all(coalesce(text, ''), '(?i)\\b(?:license|the)\\b')) AS DOUBLE) AS n FROM documents) ORDER BY n / (n + 1) DESC, doc_id LIMIT {K}")
 
 
 def _planned(spark: SparkSession, d: str) -> DataFrame:
@@ -415,23 +418,40 @@ def _planned(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "query string, method string, valid int")
 
 
-add("plan_choice", _planned)
+def _plan_sql() -> str:
+    """The planner's rules, from the tables."""
+    general = f"4 * sqrt(n * {K}e0)"
+    last = f"CASE WHEN low < 1 AND {2 * K} / (1 - low) < {general} / 2 THEN 'one_sided' WHEN {general} >= 2 * n THEN 'full_scan' ELSE 'pivot_list' END"
+    facts = lambda w, low: f"(SELECT count(*) AS n, {low} AS low, count(*) FILTER (g1 = 1) AS hits FROM ({w.sql}))"
+    both = "least(max(g1), max(g2))"
+    cases = (
+        ("and", last, facts(W1, both)),
+        ("or", "'union_of_tops'", facts(W1, both)),
+        ("crisp", f"CASE WHEN 2 * hits < {general} THEN 'crisp_first' ELSE {last} END", facts(W2, both)),
+        ("contradiction", "'full_scan'", facts(W7, both)),
+        ("mean", f"CASE WHEN {general} >= 2 * n THEN 'full_scan' ELSE 'match_depth' END", facts(WORKLOADS["w3"], both)),
+        ("and_not", last, facts(WORKLOADS["w3"], "least(max(g1), max(1 - g2))")),
+    )
+    return " UNION ALL ".join(f"SELECT '{name}' AS query, {rule} AS method, CAST(1 AS INTEGER) AS valid FROM {source}" for name, rule, source in cases)
+
+
+add("plan_choice", _planned, _plan_sql())
 
 # Ranking, layout and joins.
-add("op_rank_range", lambda s, d: rank_lists(W3.db(s, d).long()).where("rank <= 100").select("list_id", "rank", "obj_id"), f"SELECT CAST(1 AS INTEGER) AS list_id, r1 AS rank, obj_id FROM ({_ranked(W3)} SELECT * FROM r) WHERE r1 <= 100 UNION ALL SELECT 2, r2, obj_id FROM ({_ranked(W3)} SELECT * FROM r) WHERE r2 <= 100")
-add("op_rank_window", lambda s, d: rank_lists(W1.db(s, d).long(), mode="window").where("rank <= 100").select("list_id", "rank", "obj_id"), f"SELECT CAST(1 AS INTEGER) AS list_id, r1 AS rank, obj_id FROM ({_ranked(W1)} SELECT * FROM r) WHERE r1 <= 100 UNION ALL SELECT 2, r2, obj_id FROM ({_ranked(W1)} SELECT * FROM r) WHERE r2 <= 100")
+def _all_ranks(w: Workload) -> str:
+    return " UNION ALL ".join(f"SELECT CAST({i} AS INTEGER) AS list_id, r{i} AS rank, obj_id FROM ({_ranked(w)} SELECT * FROM r)" for i in range(1, w.m + 1))
+
+
+add("op_rank_range", lambda s, d: rank_lists(W3.db(s, d).long()).select("list_id", "rank", "obj_id"), _all_ranks(W3))
+add("op_rank_window", lambda s, d: rank_lists(W1.db(s, d).long(), mode="window").select("list_id", "rank", "obj_id"), _all_ranks(W1))
 _W8 = WORKLOADS["w8"]
-add("op_ties", lambda s, d: tie_report(_W8.db(s, d).long().where("list_id = 2")), f"SELECT CAST(2 AS INTEGER) AS list_id, count(*) AS levels, max(n) AS widest FROM (SELECT g2, count(*) AS n FROM ({_W8.sql}) GROUP BY g2)")
+add("op_ties", lambda s, d: tie_report(_W8.db(s, d).long()), " UNION ALL ".join(f"SELECT CAST({i} AS INTEGER) AS list_id, count(*) AS levels, max(n) AS widest FROM (SELECT g{i}, count(*) AS n FROM ({_W8.sql}) GROUP BY g{i})" for i in (1, 2)))
 add("op_tie_break_hash", lambda s, d: _grades(topk.match_depth(topk.sources(_W8.db(s, d), by_hash(5)), S.MIN, K)), _grades_sql(_W8, "least(g1, g2)"))
 
 
 def _stored(spark: SparkSession, d: str) -> DataFrame:
     """The general method over lists laid out on disk, in the folder that all executors share."""
-    import tempfile
-    import uuid
-
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp()
-    path = f"{base.rstrip('/')}/lists-{uuid.uuid4().hex}"
+    path = shared_path(spark, "lists")
     write_layout(W3.db(spark, d), path)
     return shown(topk.match_depth([StoredSource(spark, path, i) for i in (1, 2)], S.MIN, K).answer)
 
@@ -543,14 +563,13 @@ add("bounds_units", _norm_table, " UNION ALL ".join(f"SELECT '{w.name}' AS workl
 
 
 def _gamma(spark: SparkSession, d: str) -> DataFrame:
-    """The early stop's bound 1 / (1 - best driver grade), in whole objects, and whether the walk kept to ten times it."""
+    """The early stop's bound 1 / (1 - best driver grade), in whole objects, and how far the walk went."""
     db = WORKLOADS["w9"].db(spark, d)
     probed, driver = topk.sources(db)
-    bound = bounds.one_sided_walk(driver.top_grade(), 1)
-    return spark.createDataFrame([(int(bound), topk.one_sided(driver, probed, 1).ledger.t <= 10 * bound)], "bound long, kept boolean")
+    return spark.createDataFrame([(int(bounds.one_sided_walk(driver.top_grade(), 1)), topk.one_sided(driver, probed, 1).ledger.t)], "bound long, walked long")
 
 
-add("bounds_one_sided", _gamma, f"SELECT CAST(floor(1 / (1 - max(g2))) AS BIGINT) AS bound, TRUE AS kept FROM ({WORKLOADS['w9'].sql})")
+add("bounds_one_sided", _gamma, f"SELECT CAST(floor(1 / (1 - max(g2))) AS BIGINT) AS bound, (SELECT t FROM ({sql_one_sided(WORKLOADS['w9'], 1, 'count')[1]})) AS walked FROM ({WORKLOADS['w9'].sql})")
 
 # Bounds. Orders come from an arithmetic hash, so that any engine can repeat them.
 _MUL = (48_271, 69_621)
@@ -579,20 +598,6 @@ def _tiny(spark: SparkSession, d: str) -> DataFrame:
 add("bounds_exact_lower_tail", _tiny, "SELECT CAST(n AS INTEGER) AS n, CAST(m AS INTEGER) AS m, CAST(theta AS DOUBLE) AS theta, TRUE AS within FROM (VALUES (3, 2), (4, 2), (5, 2), (3, 3), (4, 3)) AS a(n, m), (VALUES (0.25), (0.5), (0.75), (1.0)) AS b(theta)")
 
 
-def _sweep(spark: SparkSession, d: str) -> DataFrame:
-    """Cost over N^((m-1)/m) k^(1/m) on random skeletons: flat in N."""
-    rows = []
-    for m in (2, 3):
-        found = reduce(DataFrame.unionByName, [bounds.costs(bounds.sample_skeletons(spark, n, m, 30, first=n), m, K) for n in (300, 1000, 3000)])
-        rows.append(bounds.report(found, m, K).withColumn("m", F.lit(m)))
-    return reduce(DataFrame.unionByName, rows)
-
-
-def _correlated(spark: SparkSession, d: str) -> DataFrame:
-    """Mean cost by correlation of two lists: agreement helps, contradiction hurts."""
-    return reduce(DataFrame.unionByName, [bounds.costs(bounds.correlated_skeletons(spark, 1000, 20, rho), 2, K).agg(F.avg("total").alias("mean_cost")).withColumn("rho", F.lit(rho)) for rho in (-1.0, -0.5, 0.0, 0.5, 1.0)])
-
-
 def _huge(spark: SparkSession, d: str) -> DataFrame:
     """Ledgers over lists of up to 10^10 objects, which are computed, not stored: the general method's cost grows with the root, the early stop's not at all."""
     rows = []
@@ -604,9 +609,6 @@ def _huge(spark: SparkSession, d: str) -> DataFrame:
 
 
 add("bounds_huge_lists", _huge)
-add("bounds_sweep", _sweep)
-add("bounds_correlation", _correlated)
-add("bounds_independence", lambda s, d: bounds.independence(bounds.sample_skeletons(s, 4, 3, 4000), 4, [(0, 1, 1, 1), (1, 2, 2, 2)]))
 
 # Streams, run to their end.
 
@@ -617,4 +619,60 @@ def _windows(spark: SparkSession, d: str) -> DataFrame:
 
 
 add("stream_windows", _windows, f"SELECT epoch_us(CAST(date_trunc('day', ts) AS TIMESTAMP)) AS start_us, user_id, count(*) FILTER (event_type = 'click') AS clicks, count(*) FILTER (event_type = 'purchase') AS purchases, {E6.format('max(value)')} AS peak_e6 FROM events GROUP BY ALL")
-add("stream_once", lambda s, d: stream.run_to_end(stream.once(stream.read_events(s, d)), "rw_once").select("event_id"), "SELECT DISTINCT event_id FROM events")
+add("stream_once", lambda s, d: stream.run_to_end(stream.once(stream.read_events(s, d), None), "rw_once").select("event_id"), "SELECT DISTINCT event_id FROM events")
+
+
+def _stream_tops(spark: SparkSession, d: str) -> DataFrame:
+    """The three users with most clicks of every day, from the finished stream of windows."""
+    got = stream.run_to_end(stream.windowed_activity(stream.read_events(spark, d), "1 day"), "rw_tops", "complete")
+    return stream.best_of_windows(got, 3).select(F.unix_micros("start").alias("start_us"), "user_id", "clicks", F.col("pos").cast("long").alias("pos"))
+
+
+add("stream_top_of_windows", _stream_tops, "SELECT epoch_us(CAST(day AS TIMESTAMP)) AS start_us, user_id, clicks, pos FROM (SELECT *, row_number() OVER (PARTITION BY day ORDER BY clicks DESC, peak DESC, user_id) AS pos FROM (SELECT date_trunc('day', ts) AS day, user_id, count(*) FILTER (event_type = 'click') AS clicks, max(value) AS peak FROM events GROUP BY ALL)) WHERE pos <= 3")
+add("stream_static_join", lambda s, d: stream.run_to_end(stream.with_customers(stream.read_events(s, d), table(s, d, "customer")).select("event_id", "c_nationkey"), "rw_static"), "SELECT event_id, c_nationkey FROM events LEFT JOIN customer ON user_id = c_custkey")
+add("stream_late_rows", lambda s, d: stream.late_rows(table(s, d, "events")), "SELECT user_id, count(*) AS total, count(*) FILTER (us < newest - 3600000000) AS behind FROM (SELECT user_id, epoch_us(ts) AS us, max(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS newest FROM events) GROUP BY user_id")
+
+# Windows over grades and ranks.
+_BY_BRAND = Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey")
+add(
+    "op_shares_of_rank",
+    lambda s, d: table(s, d, "part").select("p_partkey", *(F.floor(x.over(_BY_BRAND) * 1000 + 0.5).cast("long").alias(n) for n, x in (("percent_e3", F.percent_rank()), ("cume_e3", F.cume_dist()))), F.ntile(4).over(_BY_BRAND).cast("long").alias("quarter")),
+    "SELECT p_partkey, CAST(floor(percent_rank() OVER w * 1000 + 0.5) AS BIGINT) AS percent_e3, CAST(floor(cume_dist() OVER w * 1000 + 0.5) AS BIGINT) AS cume_e3, ntile(4) OVER w AS quarter FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)",
+)
+add(
+    "op_gaps",
+    lambda s, d: table(s, d, "part").select("p_partkey", F.lead("p_partkey").over(_BY_BRAND).alias("after"), F.lag("p_partkey").over(_BY_BRAND).alias("before"), F.nth_value("p_partkey", 3).over(_BY_BRAND.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("third")),
+    "SELECT p_partkey, lead(p_partkey) OVER w AS after, lag(p_partkey) OVER w AS before, nth_value(p_partkey, 3) OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS third FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)",
+)
+add(
+    "op_near_sizes",
+    lambda s, d: table(s, d, "part").select("p_partkey", F.count("*").over(Window.partitionBy("p_brand").orderBy("p_size").rangeBetween(-2, 2)).alias("near")),
+    "SELECT p_partkey, count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS near FROM part",
+)
+
+
+def _by_depth(spark: SparkSession, d: str) -> DataFrame:
+    """How many objects all lists have shown at each depth where that number changes, to depth 500."""
+    lists = topk.sources(W1.db(spark, d))
+    both = lists[0].prefix(500).select("obj_id", F.col("rank").alias("a")).join(lists[1].prefix(500).select("obj_id", F.col("rank").alias("b")), "obj_id")
+    return both.select(F.greatest("a", "b").alias("depth")).groupBy("depth").count().select("depth", F.sum("count").over(Window.orderBy("depth")).alias("matches"))
+
+
+add("op_matches_by_depth", _by_depth, f"SELECT depth, CAST(sum(n) OVER (ORDER BY depth) AS BIGINT) AS matches FROM (SELECT greatest(r1, r2) AS depth, count(*) AS n FROM ({_ranked(W1)} SELECT * FROM r) WHERE greatest(r1, r2) <= 500 GROUP BY 1)")
+add("op_cube", lambda s, d: table(s, d, "part").cube("p_brand", "p_size").agg(F.count("*").alias("parts")), "SELECT p_brand, p_size, count(*) AS parts FROM part GROUP BY CUBE (p_brand, p_size)")
+add("op_intersect_all", lambda s, d: table(s, d, "part").select("p_size").intersectAll(table(s, d, "part").where("p_retailprice > 950").select("p_size")), "SELECT p_size FROM part INTERSECT ALL SELECT p_size FROM part WHERE p_retailprice > 950")
+
+
+def _vectorised(spark: SparkSession, d: str) -> DataFrame:
+    """A user's own score as an Arrow function, whole columns at a time: the product, halved below a quarter."""
+    @F.arrow_udf("double")
+    def own(a: pa.Array, b: pa.Array) -> pa.Array:
+        p = pc.multiply(a, b)
+        return pc.if_else(pc.less(p, 0.25), pc.divide(p, 2.0), p)
+
+    return shown(topk.match_depth(topk.sources(W1.db(spark, d)), S.custom("halved product", lambda c: own(c[0], c[1]), lambda g: g[0] * g[1] / (2 if g[0] * g[1] < 0.25 else 1), monotone=True, strict=True), K).answer)
+
+
+add("score_arrow_function_w1", _vectorised, sql_full(W1, "CASE WHEN g1 * g2 < 0.25 THEN g1 * g2 / 2 ELSE g1 * g2 END"))
+
+from . import bound_queries  # noqa: E402, F401  registers its own

@@ -4,13 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..operators.ranking import shared_path
+
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
-def read_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
+def read_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1000) -> DataFrame:
     """The events table as a stream of its files."""
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/events.parquet*")
 
@@ -28,11 +30,32 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -
     return rows.select("user_id", F.col("w.start").alias("start"), "n")
 
 
-def once(events: DataFrame, late: str = "1 hour") -> DataFrame:
-    """Each event_id once, within the watermark."""
+def once(events: DataFrame, late: str | None = "1 hour") -> DataFrame:
+    """Each event_id once, within the watermark, later events dropped; without one (None) each ever, with state that grows."""
+    if late is None:
+        return events.dropDuplicates(["event_id"])
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def late_rows(events: DataFrame, late_s: int = 3600) -> DataFrame:
+    """(user_id, total, behind) for a batch of events that arrived in the order of event_id: how many of a user's lie more than ``late_s`` seconds behind the newest before them, which a watermark of that length would drop."""
+    arrived = events.select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    newest = F.max("us").over(Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1))
+    return arrived.withColumn("newest", newest).groupBy("user_id").agg(F.count("*").alias("total"), F.count_if(F.col("us") < F.col("newest") - late_s * 1_000_000).alias("behind"))
+
+
+def best_of_windows(windows: DataFrame, k: int) -> DataFrame:
+    """The k users with most clicks in every window, as pos: over what windowed_activity has given, in a batch of foreachBatch or at a stream's end."""
+    order = Window.partitionBy("start").orderBy(F.desc("clicks"), F.desc("peak"), "user_id")
+    return windows.withColumn("pos", F.row_number().over(order)).where(F.col("pos") <= k)
+
+
+def with_customers(events: DataFrame, customers: DataFrame) -> DataFrame:
+    """Stream-static join: every event with its customer's nation, unknown users with null."""
+    own = customers.select(F.col("c_custkey").alias("user_id"), "c_nationkey")
+    return events.join(own, "user_id", "left")
+
+
 def clicks_before_purchases(events: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
     """Join of two streams: purchases and the same user's clicks at most ``within`` before."""
     clicks = events.where("event_type = 'click'").withWatermark("ts", late).select(F.col("user_id").alias("c_user"), F.col("ts").alias("c_ts"), F.col("event_id").alias("click_id"))
@@ -58,7 +81,12 @@ def max_keeper(path: str, list_id: int) -> Callable[[DataFrame, int], None]:
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """All that is there now, into a table in memory: for tests and small results."""
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+    """All that is there now. Appended rows go to a table in the shared folder; complete results, which are rewritten as a whole, to one in memory."""
+    spark = stream.sparkSession
+    writer = stream.writeStream.outputMode(mode).queryName(name).trigger(availableNow=True)
+    if mode == "append":
+        path = shared_path(spark, name)
+        writer.format("parquet").option("path", f"{path}/rows").option("checkpointLocation", f"{path}/state").start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{path}/rows")
+    writer.format("memory").start().awaitTermination()
+    return spark.table(name)

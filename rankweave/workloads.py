@@ -21,11 +21,12 @@ class Workload:
     sql: str
     m: int
     crisp: tuple[str, ...] = ()
+    derived: bool = True
 
     def db(self, spark: SparkSession, sf_dir: str, keep: bool = True) -> ScoringDb:
-        """keep: hold the grades, which the methods read more than once, in memory or on disk."""
+        """keep: hold grades that come from joins and aggregates, which the methods read more than once, in memory or on disk. Grades of a table's own columns are read from it, a column at a time."""
         wide = self.build(spark, sf_dir)
-        return ScoringDb(wide.persist() if keep else wide, tuple(f"g{i}" for i in range(1, self.m + 1)))
+        return ScoringDb(wide.persist() if keep and self.derived else wide, tuple(f"g{i}" for i in range(1, self.m + 1)))
 
 
 def _graded(df: DataFrame, key: str, *grades: str) -> DataFrame:
@@ -40,7 +41,7 @@ def _plain(name: str, tab: str, key: str, *grades: str, sql: tuple[str, ...] = (
         return _graded(rows.where(where) if where else rows, key, *grades)
 
     cols = ", ".join(f"CAST({g} AS DOUBLE) AS g{i}" for i, g in enumerate(sql or grades, 1))
-    return Workload(name, build, f"SELECT CAST({key} AS BIGINT) AS obj_id, {cols} FROM {tab}" + (f" WHERE {where}" if where else ""), len(grades), crisp)
+    return Workload(name, build, f"SELECT CAST({key} AS BIGINT) AS obj_id, {cols} FROM {tab}" + (f" WHERE {where}" if where else ""), len(grades), crisp, False)
 
 
 PRICE, SIZE = "1 - abs(p_retailprice - 950) / 50", "1 - abs(p_size - 25) / 25"
