@@ -28,11 +28,12 @@ def shared_folder(spark: SparkSession) -> str:
         if not sc.master.startswith("local"):
             raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="rankweave-")
+    if not sc.getCheckpointDir():
         sc.setCheckpointDir(folder)
     return folder.rstrip("/")
 
 
-#: Tables written to the shared folder and not removed yet, oldest first.
+#: Tables and checkpoints in the shared folder that aren't removed yet, oldest first.
 MADE: list[str] = []
 
 
@@ -58,10 +59,13 @@ def sweep(spark: SparkSession, since: int = 0) -> None:
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """The same rows from a table in the shared folder: lost executors cost no recomputation, plans start anew and know the size. ``sweep`` removes it."""
-    path = scratch(df.sparkSession, "table")
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """The same rows from a checkpoint in the shared folder: lost executors cost no recomputation, plans start anew. ``sweep`` removes it."""
+    shared_folder(df.sparkSession)
+    out = df.checkpoint()
+    file = out._jdf.queryExecution().logical().rdd().getCheckpointFile()
+    if file.isDefined():
+        MADE.append(file.get())
+    return out
 
 
 def dealt(df: DataFrame) -> DataFrame:
