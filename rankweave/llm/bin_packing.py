@@ -22,12 +22,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer, pre_tokenizers
 
-from .common import settled
+from .common import relieve, settled
 
 CAPACITY = 2048
 END = bytes(4)
 #: Words that a worker remembers ids of.
-MEMO = 800_000
+MEMO = 400_000
 #: Words given to the tokenizer at once.
 JOINED = 500
 #: Words that end in an ASCII letter and then marks: both halves are tokenised alone, as such a letter ends a run of the tokenizer.
@@ -121,7 +121,7 @@ class WordIds:
 _WORDS: dict[str, WordIds] = {}
 
 
-def tokenised(path: str, capacity: int = CAPACITY, hold: int = 1 << 23):
+def tokenised(path: str, capacity: int = CAPACITY, hold: int = 1 << 22):
     """For mapInArrow over (doc_id, text): PIECES. hold: bytes of text worked on together, unless one text has more."""
 
     def rows(own: WordIds, ids: list, texts: pa.Array, nth: Counter, task: int) -> Iterator[pa.RecordBatch]:
@@ -150,6 +150,7 @@ def tokenised(path: str, capacity: int = CAPACITY, hold: int = 1 << 23):
                 to = max(at + 1, int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + hold, side="right")))
                 yield from rows(_WORDS[path], ids[at:to], texts.slice(at, to - at), nth, task)
                 at = to
+            relieve()
 
     return run
 

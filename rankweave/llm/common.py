@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -68,9 +69,14 @@ def settled(df: DataFrame) -> DataFrame:
     return out
 
 
+def parallel(spark: SparkSession) -> int:
+    """Tasks that keep the cluster busy."""
+    return max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+
+
 def dealt(df: DataFrame) -> DataFrame:
     """The same rows over at least as many tasks as the cluster runs: a small table's rows may be about to grow by far."""
-    return df.repartition(max(df.sparkSession.sparkContext.defaultParallelism, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    return df.repartition(parallel(df.sparkSession))
 
 
 #: Rows up to which a table of ids goes to every task: some 100 bytes each there, 64 MB or so in all.
@@ -116,6 +122,14 @@ def starts(lengths: Column) -> Column:
     return let(lengths, lambda x: F.when(F.size(x) > STRETCH, of(x)).when(F.size(x) > 0, summed(x)["seen"]).otherwise(none))
 
 
+def relieve() -> None:
+    """Give back what this worker has freed: workers live on from stage to stage, and their allocators keep what they had at most."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """For mapInArrow over (a, b): of each FOREST_EDGES edges, one (hi, lo) row for every node that isn't its tree's smallest."""
     parent: dict[int, int] = {}

@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .line_crf import FEATURES, OWN, SYMBOLS, LineCrf, best_labels, features, fit, lines_of
+from .common import relieve
 from .quality_classifier import BLOCK_LINES, learn_from
 
 #: Texts that the field is fitted on, at most.
@@ -123,6 +124,7 @@ def judge(field: LineCrf, share: float = CONTENT_SHARE) -> Callable[[Iterator[pa
                     ids, texts, lines = [], [], 0
             if ids:
                 yield block(ids, texts)
+            relieve()
 
     return run
 

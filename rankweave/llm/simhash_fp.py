@@ -14,6 +14,8 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 
+from .common import relieve
+
 SHINGLE_WORDS = 4
 SEED = 42
 BLOCK = 255 * 256
@@ -86,6 +88,7 @@ def long_fingerprints(width: int, lanes: int):
             rows = [(xxhash.xxh64_intdigest(x, 0) - (1 << 63), xxhash.xxh64_intdigest(x, 1) - (1 << 63), len(s), lanes_of(s, lanes)) for s in sets for x in (s.tobytes(),)]
             cols = [pa.array([r[i] for r in rows], k) for i, k in enumerate((pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64())))]
             yield pa.RecordBatch.from_arrays([batch.column(0), *cols], ["doc_id", "h1", "h2", "n", "fps"])
+        relieve()
 
     return run
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, dealt, few, once, settled
+from .common import components, dealt, few, once, parallel, relieve, settled
 from .simhash_fp import fingerprints, long_fingerprints, shingles
 
 #: Most differing bits of linked fingerprints.
@@ -183,6 +183,7 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             both = len(np.intersect1d(*sets, assume_unique=True))
             keep.append((OVER + UNDER) * both >= OVER * (len(sets[0]) + len(sets[1])))
         yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+    relieve()
 
 
 def _alike(documents: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -245,7 +246,8 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
         left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
     right = placed(grouped, True, "id", "c", "members", "n").select("key", *(F.col(x).alias(f"{x}2") for x in held))
     apart = (F.col("c") != F.col("c2")) & close & (F.col("members2") <= F.col("members"))  # the smaller component asks
-    pairs = settled(left.join(right.hint("merge"), "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
+    fine = 4 * parallel(documents.sparkSession)  # many small sorts rather than few that fill a task's memory
+    pairs = settled(left.repartition(fine, "key").join(right.repartition(fine, "key").hint("merge"), "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
     near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
     second = _alike(documents, near)
