@@ -135,8 +135,8 @@ def keep_one(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame
 #: Words of a shingle, and the least Jaccard similarity as a fraction so that no rounding decides.
 WIDTH, OVER, UNDER = 5, 4, 5
 #: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
-#: 15 pieces of five lanes one is with 0.92 (0.98 at 0.85, 0.998 at 0.9).
-LANES = 5
+#: 12 pieces of four lanes one is with 0.87 (0.95 at 0.85, 0.99 at 0.9). More lanes find more and shuffle more.
+LANES = 4
 #: Bits of a lane, and share of all bits, in which candidates may differ: one and a half and two deviations more than the mean at similarity 0.8.
 LANE_BITS, BIT_SHARE = 14, 0.19
 #: Rounds against the heads of groups, and bits of the next lane that a group also shares, others in every round, so that chance neighbours hardly get in between copies. They decide the cost, not what is found.
