@@ -135,10 +135,10 @@ def keep_one(documents: DataFrame, code: AnchorCode = AnchorCode()) -> DataFrame
 #: Words of a shingle, and the least Jaccard similarity as a fraction so that no rounding decides.
 WIDTH, OVER, UNDER = 5, 4, 5
 #: Lanes of 64 bits in a long fingerprint. Sets alike to 0.8 differ in 15 % of the bits, so a piece of 21 is within one bit with a chance of 0.15; of the
-#: 12 pieces of four lanes one is with 0.87 (0.95 at 0.85, 0.99 at 0.9). More lanes find more and shuffle more.
-LANES = 4
-#: Bits of a lane, and share of all bits, in which candidates may differ: one and a half and two deviations more than the mean at similarity 0.8.
-LANE_BITS, BIT_SHARE = 14, 0.19
+#: 24 pieces of eight lanes one is with 0.98 (0.998 at 0.85). More lanes find more and shuffle more.
+LANES = 8
+#: Bits of a lane, and share of all bits, in which candidates may differ: some three deviations more than the mean at similarity 0.8.
+LANE_BITS, BIT_SHARE = 18, 0.23
 #: Rounds against the heads of groups, and bits of the next lane that a group also shares, others in every round, so that chance neighbours hardly get in between copies. They decide the cost, not what is found.
 ROUNDS, ASIDE = 2, 8
 #: Sets that speak for those at an anchor, at most, for every 2^17 sets.
@@ -151,6 +151,11 @@ def _distance(a: str, b: str, lanes: int) -> Column:
     return reduce(Column.__add__, [F.bit_count(F.col(a)[i].bitwiseXOR(F.col(b)[i])) for i in range(lanes)])
 
 
+def _could(n: str, m: str) -> Column:
+    """Whether sets of these sizes can be similar enough."""
+    return UNDER * F.least(n, m) >= OVER * F.greatest(n, m)
+
+
 def _packed(fp: Column, mask: int) -> Column:
     """The bits under a mask side by side."""
     at = _positions(mask)
@@ -221,7 +226,7 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
         rows = rows.select(*keep, "k", F.explode(near).alias("anchor") if copies else home.alias("anchor"), beside(1).alias("tag"), aside)
         return rows.select(*keep, F.shiftleft(F.col("k").cast("long"), 40).bitwiseOR(F.col("anchor")).alias("key"), "tag", "aside")
 
-    close = (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS) & (UNDER * F.least("n", "n2") >= OVER * F.greatest("n", "n2"))
+    close = (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS) & _could("n", "n2")
 
     sets, found = classes.where("n > 0"), None
     grouped = dealt(sets.select("id", F.col("id").alias("c"), F.lit(1).cast("long").alias("members"), "n", "fps"))
@@ -244,10 +249,13 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     else:
         cells = SPOKEN << max(0, (sets.count() >> 17).bit_length())  # chance neighbours have cells of their own however many sets there are
         left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
-    right = placed(grouped, True, "id", "c", "members", "n").select("key", *(F.col(x).alias(f"{x}2") for x in held))
-    apart = (F.col("c") != F.col("c2")) & close & (F.col("members2") <= F.col("members"))  # the smaller component asks
+    right = placed(grouped, True, "id").select("key", F.col("id").alias("id2"), F.col("tag").alias("tag2"))  # no more than that, as it is most of what is shuffled
     fine = 4 * parallel(documents.sparkSession)  # many small sorts rather than few that fill a task's memory
-    pairs = settled(left.repartition(fine, "key").join(right.repartition(fine, "key").hint("merge"), "key").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
+    met = (F.col("id") != F.col("id2")) & (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS)
+    met = left.repartition(fine, "key").join(right.repartition(fine, "key").hint("merge"), "key").where(met).select("id", "c", "members", "n", "id2").distinct()
+    others = grouped.select(*(F.col(x).alias(f"{x}2") for x in ("id", "c", "members", "n")))
+    apart = (F.col("c") != F.col("c2")) & _could("n", "n2") & (F.col("members2") <= F.col("members"))  # the smaller component asks
+    pairs = settled(met.join(others, "id2").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
     near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
     second = _alike(documents, near)
