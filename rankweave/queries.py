@@ -633,15 +633,18 @@ add("stream_static_join", lambda s, d: stream.run_to_end(stream.with_customers(s
 add("stream_late_rows", lambda s, d: stream.late_rows(table(s, d, "events")), "SELECT user_id, count(*) AS total, count(*) FILTER (us < newest - 3600000000) AS behind FROM (SELECT user_id, epoch_us(ts) AS us, max(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS newest FROM events) GROUP BY user_id")
 
 # Windows over grades and ranks.
-_BY_BRAND = Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey")
+def _by_brand():
+    return Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey")
+
+
 add(
     "op_shares_of_rank",
-    lambda s, d: table(s, d, "part").select("p_partkey", *(F.floor(x.over(_BY_BRAND) * 1000 + 0.5).cast("long").alias(n) for n, x in (("percent_e3", F.percent_rank()), ("cume_e3", F.cume_dist()))), F.ntile(4).over(_BY_BRAND).cast("long").alias("quarter")),
+    lambda s, d: table(s, d, "part").select("p_partkey", *(F.floor(x.over(_by_brand()) * 1000 + 0.5).cast("long").alias(n) for n, x in (("percent_e3", F.percent_rank()), ("cume_e3", F.cume_dist()))), F.ntile(4).over(_by_brand()).cast("long").alias("quarter")),
     "SELECT p_partkey, CAST(floor(percent_rank() OVER w * 1000 + 0.5) AS BIGINT) AS percent_e3, CAST(floor(cume_dist() OVER w * 1000 + 0.5) AS BIGINT) AS cume_e3, ntile(4) OVER w AS quarter FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)",
 )
 add(
     "op_gaps",
-    lambda s, d: table(s, d, "part").select("p_partkey", F.lead("p_partkey").over(_BY_BRAND).alias("after"), F.lag("p_partkey").over(_BY_BRAND).alias("before"), F.nth_value("p_partkey", 3).over(_BY_BRAND.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("third")),
+    lambda s, d: table(s, d, "part").select("p_partkey", F.lead("p_partkey").over(_by_brand()).alias("after"), F.lag("p_partkey").over(_by_brand()).alias("before"), F.nth_value("p_partkey", 3).over(_by_brand().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("third")),
     "SELECT p_partkey, lead(p_partkey) OVER w AS after, lag(p_partkey) OVER w AS before, nth_value(p_partkey, 3) OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS third FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)",
 )
 add(
