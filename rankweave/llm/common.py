@@ -69,6 +69,11 @@ def settled(df: DataFrame) -> DataFrame:
     return out
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop the shuffle files of what is settled. It goes by what the driver's collector finds unreachable, which by itself may take half an hour."""
+    spark._jvm.System.gc()
+
+
 def parallel(spark: SparkSession) -> int:
     """Tasks that keep the cluster busy."""
     return max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))

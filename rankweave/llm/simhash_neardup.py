@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, dealt, few, once, parallel, relieve, settled
+from .common import components, dealt, few, once, parallel, release, relieve, settled
 from .simhash_fp import fingerprints, long_fingerprints, shingles
 
 #: Most differing bits of linked fingerprints.
@@ -141,6 +141,8 @@ LANES = 8
 LANE_BITS, BIT_SHARE = 18, 0.23
 #: Rounds against the heads of groups, and bits of the next lane that a group also shares, others in every round, so that chance neighbours hardly get in between copies. They decide the cost, not what is found.
 ROUNDS, ASIDE = 2, 8
+#: Lanes whose replicas are on disk at a time: their pairs are settled, and their shuffle files can go, before those of the next ones are written. The pairs are the same for any number.
+LANES_AT_ONCE = 2
 #: Sets that speak for those at an anchor, at most, for every 2^17 sets.
 SPOKEN = 4
 #: Bytes of shingle sets that a worker remembers.
@@ -204,7 +206,7 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     """(doc_id, component_id) for every doc_id that isn't the smallest one reached by links; documents link if their five-word shingles are alike to 0.8 or more.
 
     Equal sets are one from the start. A few rounds compare every set with the smallest doc_id at each of its homes, which
-    joins dense groups at a cost in proportion to their size; the last one compares replicas with homes as ``links`` does, but only across what isn't joined yet, and
+    joins dense groups at a cost in proportion to their size; the last one compares replicas with homes as ``links`` does, a few lanes at a time, but only across what isn't joined yet, and
     at each anchor with a few sets that speak for those alike. So a set of a dense cloud of almost-copies is compared with some hundreds of it, not with all;
     ``exhaustive`` compares with all, in the square of such a cloud.
     Null and word-free texts are alike among themselves. Rows without doc_id link nothing.
@@ -217,9 +219,10 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
     pieces = [_packed(F.col("fps")[lane], mask) for lane in range(lanes) for mask in masks]
     whole = (1 << max(mask.bit_count() for mask in masks)) - 1  # a shorter piece has zeros on top
 
-    def placed(df: DataFrame, copies: bool, *keep: str) -> DataFrame:
-        """A row for each place: its number and anchor as one key, the lane beside it, of which the piece tells nothing, and bits of yet another."""
-        rows = df.select(*keep, "fps", F.posexplode(F.array(*pieces)).alias("k", "piece"))
+    def placed(df: DataFrame, copies: bool, *keep: str, of: range = range(lanes)) -> DataFrame:
+        """A row for each place in some lanes: its number and anchor as one key, the lane beside it, of which the piece tells nothing, and bits of yet another."""
+        low, high = of.start * len(masks), of.stop * len(masks)
+        rows = df.select(*keep, "fps", F.posexplode(F.array(*pieces[low:high])).alias("k", "piece")).withColumn("k", F.col("k") + low)
         home, near = _anchors(F.col("piece"), whole)
         beside = lambda far: F.element_at("fps", ((F.floor(F.col("k") / len(masks)) + far) % lanes + 1).cast("int"))
         aside = F.shiftrightunsigned(beside(2), 64 - ASIDE * ROUNDS).alias("aside")
@@ -240,22 +243,32 @@ def near_copies(documents: DataFrame, code: AnchorCode = AnchorCode(), lanes: in
         known = sets.join(components(found), F.col("id") == F.col("node"), "left").select("id", F.coalesce("component", "id").alias("c"), "n", "fps")
         several = known.groupBy("c").agg(F.count("*").alias("members")).where("members > 1")
         grouped = dealt(settled(known.join(several, "c", "left").select("id", "c", F.coalesce("members", F.lit(1).cast("long")).alias("members"), "n", "fps")))
+        release(documents.sparkSession)
         if more.isEmpty():
             break
     held = ["id", "c", "members", "n", "tag"]
-    at_home = placed(grouped, False, "id", "c", "members", "n")
-    if exhaustive:
-        left = at_home.select("key", *held)
-    else:
-        cells = SPOKEN << max(0, (sets.count() >> 17).bit_length())  # chance neighbours have cells of their own however many sets there are
-        left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
-    right = placed(grouped, True, "id").select("key", F.col("id").alias("id2"), F.col("tag").alias("tag2"))  # no more than that, as it is most of what is shuffled
-    fine = 4 * parallel(documents.sparkSession)  # many small sorts rather than few that fill a task's memory
-    met = (F.col("id") != F.col("id2")) & (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS)
-    met = left.repartition(fine, "key").join(right.repartition(fine, "key").hint("merge"), "key").where(met).select("id", "c", "members", "n", "id2").distinct()
+    cells = SPOKEN << max(0, (sets.count() >> 17).bit_length())  # chance neighbours have cells of their own however many sets there are
+    fine = max(parallel(documents.sparkSession), 4 * parallel(documents.sparkSession) * LANES_AT_ONCE // LANES)  # many small sorts rather than few that fill a task's memory
     others = grouped.select(*(F.col(x).alias(f"{x}2") for x in ("id", "c", "members", "n")))
-    apart = (F.col("c") != F.col("c2")) & _could("n", "n2") & (F.col("members2") <= F.col("members"))  # the smaller component asks
-    pairs = settled(met.join(others, "id2").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct())
+
+    def met_in(of: range) -> DataFrame:
+        """Pairs (a, b) of ids that meet at an anchor of some lanes."""
+        at_home = placed(grouped, False, "id", "c", "members", "n", of=of)
+        if exhaustive:
+            left = at_home.select("key", *held)
+        else:
+            left = at_home.groupBy("key", F.col("aside").bitwiseAND(F.lit(cells - 1))).agg(F.min(F.struct(*held)).alias("h")).select("key", "h.*")
+        right = placed(grouped, True, "id", of=of).select("key", F.col("id").alias("id2"), F.col("tag").alias("tag2"))  # no more than that, as it is most of what is shuffled
+        met = (F.col("id") != F.col("id2")) & (F.bit_count(F.col("tag").bitwiseXOR(F.col("tag2"))) <= LANE_BITS)
+        met = left.repartition(fine, "key").join(right.repartition(fine, "key").hint("merge"), "key").where(met).select("id", "c", "members", "n", "id2").distinct()
+        apart = (F.col("c") != F.col("c2")) & _could("n", "n2") & (F.col("members2") <= F.col("members"))  # the smaller component asks
+        return met.join(others, "id2").where(apart).select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct()
+
+    passes = []
+    for first in range(0, lanes, LANES_AT_ONCE):
+        passes.append(settled(met_in(range(first, min(first + LANES_AT_ONCE, lanes)))))
+        release(documents.sparkSession)
+    pairs = settled(reduce(DataFrame.unionByName, passes).distinct())
     prints_of = lambda a, f: classes.select(F.col("id").alias(a), F.col("fps").alias(f))
     near = pairs.join(prints_of("a", "f"), "a").join(prints_of("b", "g"), "b").where(_distance("f", "g", lanes) <= most).select("a", "b").distinct()
     second = _alike(documents, near)
