@@ -9,6 +9,7 @@ from .conftest import DATA
 
 NAMES = [
     "bounds_certificate",
+    "bounds_exceedance",
 ]
 
 
