@@ -10,6 +10,7 @@ from .conftest import DATA
 NAMES = [
     "bounds_certificate",
     "bounds_exceedance",
+    "bounds_exponent",
 ]
 
 
