@@ -11,6 +11,7 @@ NAMES = [
     "bounds_certificate",
     "bounds_exceedance",
     "bounds_exponent",
+    "bounds_grouped_simulation",
 ]
 
 
