@@ -12,6 +12,7 @@ NAMES = [
     "bounds_exceedance",
     "bounds_exponent",
     "bounds_grouped_simulation",
+    "bounds_independence",
 ]
 
 
