@@ -13,6 +13,7 @@ NAMES = [
     "bounds_exponent",
     "bounds_grouped_simulation",
     "bounds_independence",
+    "bounds_lower_tail",
 ]
 
 
