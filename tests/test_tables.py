@@ -14,6 +14,7 @@ NAMES = [
     "bounds_grouped_simulation",
     "bounds_independence",
     "bounds_lower_tail",
+    "bounds_one_sided_mean",
 ]
 
 
