@@ -15,6 +15,7 @@ NAMES = [
     "bounds_independence",
     "bounds_lower_tail",
     "bounds_one_sided_mean",
+    "bounds_renaming",
 ]
 
 
