@@ -16,6 +16,7 @@ NAMES = [
     "bounds_lower_tail",
     "bounds_one_sided_mean",
     "bounds_renaming",
+    "bounds_sweep",
 ]
 
 
