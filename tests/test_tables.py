@@ -18,6 +18,7 @@ NAMES = [
     "bounds_renaming",
     "bounds_sweep",
     "bounds_worst_case",
+    "prop_boolean",
     "prop_laws",
 ]
 
